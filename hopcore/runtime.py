@@ -1,5 +1,6 @@
 """Lineage cuts that survive lost executors."""
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame
 
@@ -11,3 +12,9 @@ def cut(df: DataFrame) -> DataFrame:
         named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
         sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="hopcore-ckpt-"))
     return df.checkpoint()
+
+
+def shared_folder(spark) -> str:
+    """A fresh folder below spark.checkpoint.dir, seen by driver and executors."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="hopcore-shared-")
+    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
