@@ -13,7 +13,7 @@ from .common import cut
 
 SAMPLE = 8192
 BLOCK = 4096
-SHORT = 200
+SHORT = 100
 
 
 def kmeans(x: np.ndarray, k: int, rounds: int = 12, seed: int = 7) -> np.ndarray:
@@ -58,7 +58,7 @@ def valid(df: DataFrame, id_col: str, vec: str) -> DataFrame:
     return d.where(fine & F.exists("v", lambda x: x != 0))
 
 
-def search(df: DataFrame, is_query, k: int = 5, probes: int = 16, cells: int = 32, id_col: str = "vec_id", vec: str = "embedding") -> DataFrame:
+def search(df: DataFrame, is_query, k: int = 5, probes: int = 24, cells: int = 32, id_col: str = "vec_id", vec: str = "embedding") -> DataFrame:
     """(query_id, rank, vec_id, score) of each row that is_query(id column) names."""
     v = valid(df, id_col, vec)
     n = v.count()
