@@ -2,6 +2,7 @@
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType
 
 
 def rank(df: DataFrame, by: str, val: str) -> DataFrame:
@@ -21,7 +22,7 @@ def array_expr(col: Column) -> Column:
     return F.coalesce(F.array_max(F.transform(down, lambda x, i: F.least(x.cast("long"), i + 1))), F.lit(0)).cast("long")
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def udaf(s: pd.Series) -> int:
     down = s.sort_values(ascending=False).to_numpy()
     return int(max((min(int(x), i + 1) for i, x in enumerate(down)), default=0))
