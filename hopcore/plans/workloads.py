@@ -40,7 +40,7 @@ EDGE_SQL = {
     "co_part": """SELECT a.p AS src, b.p AS dst FROM (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem) a
  JOIN (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem) b ON a.o = b.o AND a.p < b.p
  GROUP BY 1, 2 HAVING count(*) >= 2""",
-    "order_part": "SELECT DISTINCT l_orderkey * 2 AS src, l_partkey * 2 + 1 AS dst FROM lineitem",
+    "order_part": "SELECT DISTINCT least(l_orderkey * 2, l_partkey * 2 + 1) AS src, greatest(l_orderkey * 2, l_partkey * 2 + 1) AS dst FROM lineitem",
     "order_chain": """SELECT DISTINCT least(s, t) AS src, greatest(s, t) AS dst FROM (
  SELECT o_orderkey AS s, lead(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS t FROM orders UNION ALL
  SELECT o_orderkey, lead(o_orderkey) OVER (PARTITION BY o_orderpriority ORDER BY o_orderdate, o_orderkey) FROM orders) WHERE t IS NOT NULL""",
