@@ -2,19 +2,20 @@
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the folder named by spark.checkpoint.dir (own one only where unset)."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="hopcore-ckpt-"))
-    return df.checkpoint()
+def shared_folder(spark: SparkSession) -> str:
+    """A fresh folder below spark.checkpoint.dir (own one only where unset), seen by driver and executors."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if base is None:
+        named = spark.sparkContext._jsc.sc().getCheckpointDir()
+        base = named.get() if named.isDefined() else tempfile.mkdtemp(prefix="hopcore-shared-")
+    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
-def shared_folder(spark) -> str:
-    """A fresh folder below spark.checkpoint.dir, seen by driver and executors."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="hopcore-shared-")
-    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
+def cut(df: DataFrame) -> DataFrame:
+    """Writes a table in the shared folder and reads it: computed once, with sizes known to the planner."""
+    path = shared_folder(df.sparkSession)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
