@@ -46,9 +46,13 @@ def loose_round(pairs: DataFrame, est: DataFrame) -> DataFrame:
         "v", F.least("est", F.coalesce("hidx", F.lit(0))).alias("est"))
 
 
-def _merge(est: DataFrame, new: DataFrame) -> DataFrame:
-    fresh = new.withColumnRenamed("est", "n")
-    return cut(est.join(fresh, "v", "left").select("v", F.coalesce("n", "est").alias("est"), F.col("est").alias("prev")))
+def _merge(state: DataFrame, new: DataFrame) -> DataFrame:
+    """New values into (v, est, prev); prev stays, so the blocks of one pass share one comparison."""
+    return cut(state.join(new.withColumnRenamed("est", "n"), "v", "left").select("v", F.coalesce("n", "est").alias("est"), "prev"))
+
+
+def _opened(est: DataFrame) -> DataFrame:
+    return est.select("v", "est", F.col("est").alias("prev"))
 
 
 def _crossed(pairs: DataFrame, state: DataFrame) -> DataFrame:
@@ -63,7 +67,7 @@ def loose(g: HopGraph, h: int, pairs: DataFrame | None = None) -> tuple[DataFram
     pairs = cut(ball.expand(g, h).select("v", "u")) if pairs is None else pairs
     est, rounds = cut(start(g, h)), 0
     while True:
-        state, rounds = _merge(est, loose_round(pairs, est)), rounds + 1
+        state, rounds = _merge(_opened(est), loose_round(pairs, est)), rounds + 1
         est = state.select("v", "est")
         if state.where("est < prev").isEmpty():
             return est, rounds
@@ -77,9 +81,9 @@ def run(g: HopGraph, h: int, est: DataFrame, blocks: int = 1, selective: bool =
     blocks > 1 lets later blocks see values of earlier ones; selective recomputes only crossed vertices;
     stop_at(v, floor) drops a vertex from the active set once it reaches a proven lower bound."""
     pairs = cut(ball.expand(g, h).select("v", "u")) if selective else None
-    est, rounds = cut(est), 0
+    est, rounds, n = cut(est), 0, g.vertices.count() if log is not None else 0
     while rounds < max_rounds:
-        before, todo = est, active
+        state, todo = _opened(est), active
         if stop_at is not None:
             open_ = est.join(stop_at, "v", "left").where("floor is null or est > floor").select("v")
             todo = open_ if todo is None else todo.join(open_, "v", "left_semi")
@@ -87,13 +91,12 @@ def run(g: HopGraph, h: int, est: DataFrame, blocks: int = 1, selective: bool =
             part = todo
             if blocks > 1:
                 part = (g.vertices if todo is None else todo).where(F.pmod(F.xxhash64("v"), F.lit(blocks)) == b)
-            est = _merge(est, round(g, est, h, part)).select("v", "est")
+            state = _merge(state, round(g, est, h, part))
+            est = state.select("v", "est")
         rounds += 1
-        state = est.join(before.withColumnRenamed("est", "prev"), "v")
-        state = cut(state)
         changed = state.where("est < prev").count()
         if log is not None:
-            log.append({"round": rounds, "changed": changed, "computed": (g.vertices if todo is None else todo).count()})
+            log.append({"round": rounds, "changed": changed, "computed": n if todo is None else todo.count()})
         if not changed:
             break
         if selective:
