@@ -43,7 +43,7 @@ def kd_leaves(rows: DataFrame, n_shards: int) -> DataFrame:
         spans = state.where(F.col("node").isin(live)).groupBy("node").agg(
             F.sum("size").alias("total"), *[F.min(F.col("c")[d]).alias(f"lo{d}") for d in range(DIMS)],
             *[F.max(F.col("c")[d]).alias(f"hi{d}") for d in range(DIMS)]).collect()
-        box = {}
+        box, cuts = {}, {}
         for r in spans:
             d = max(range(DIMS), key=lambda d: r[f"hi{d}"] - r[f"lo{d}"])
             box[r["node"]] = (d, r[f"lo{d}"], max(r[f"hi{d}"] - r[f"lo{d}"], 1e-12), float(r["total"]) * (width[r["node"]] // 2) / width[r["node"]], 0.0)
@@ -58,9 +58,11 @@ def kd_leaves(rows: DataFrame, n_shards: int) -> DataFrame:
                     .groupBy("node", "bin").agg(F.sum("size").alias("b")))
             run = hist.withColumn("cum", F.sum("b").over(Window.partitionBy("node").orderBy("bin")))
             at = run.where(F.col("cum") + _chosen(box, key, 4) >= _chosen(box, key, 3)).groupBy("node").agg(
-                F.min_by(F.struct("bin", (F.col("cum") - F.col("b")).alias("left")), "bin").alias("m")).collect()
+                F.min_by(F.struct("bin", (F.col("cum") - F.col("b")).alias("left"), "cum"), "bin").alias("m")).collect()
             for r in at:
                 d, lo, w, goal, done = box[r["node"]]
+                before = goal - done - r["m"]["left"] < done + r["m"]["cum"] - goal  # the nearer side of the bin that holds the median
+                cuts[r["node"]] = (d, lo + w * (r["m"]["bin"] + (not before)) / BINS)
                 box[r["node"]] = (d, lo + w * r["m"]["bin"] / BINS, w / BINS, goal, done + r["m"]["left"])
         nxt, nfirst = {}, {}
         for n, w in width.items():
@@ -68,7 +70,6 @@ def kd_leaves(rows: DataFrame, n_shards: int) -> DataFrame:
             nxt[2 * n], nfirst[2 * n] = left, first[n]
             if w > 1:
                 nxt[2 * n + 1], nfirst[2 * n + 1] = w - left, first[n] + left
-        cuts = {n: (b[0], b[1] + b[2]) for n, b in box.items()}
         if cuts:
             right = F.coalesce((F.element_at("c", _chosen(cuts, F.col("node"), 0) + 1) >= _chosen(cuts, F.col("node"), 1)).cast("long"), F.lit(0))
         else:
