@@ -2,10 +2,15 @@
 
 A document's set is its distinct shingles of WIDTH words (A-Z lower-cased); shorter texts give one shingle;
 null or wordless text gives none and is linked with nothing. Equal sets form one class; classes are compared in each
-order with their next neighbours whose common prefix is deep enough, so dense regions are compared
-at a greater depth and no group is expanded into pairs. Every candidate is confirmed on full sets. Repeated rows
-fall into one class; an empty table gives no rows.
+order with their next neighbours whose common prefix is deep enough, and every candidate is confirmed on full sets.
+Where a prefix holds more classes than that window and they are not yet one component, all of them go to an exact
+join: pairs that share a rare shingle meet in a prefix-filter join; of the others the intersection lies in the
+frequent shingles, so they are counted in blocks over distinct sets of these. No group is expanded into pairs of
+rows. A pair of similarity J is thus linked if any of the orders has a common prefix of LEAST hashes, with
+probability 1-(1-J^LEAST)^TREES (0.99999 at 0.8), however crowded its region is. Repeated rows fall into one class;
+an empty table gives no rows.
 """
+import math
 import re
 
 import numpy as np
@@ -17,6 +22,9 @@ from pyspark.sql import functions as F
 from .common import cut
 
 TREES, DEPTH, LEAST, NEXT = 16, 6, 3, 3
+RARE = 32  # rows that share a shingle and are still compared one by one
+BLOCK = 512  # distinct sets of frequent shingles counted against each other in one task
+SALTS = 32
 WORDS = re.compile(r"[^\x20\x09-\x0D]+")
 LOWER = str.maketrans({c: c + 32 for c in range(65, 91)})
 M1, M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -137,6 +145,121 @@ def components(pairs: DataFrame) -> DataFrame:
         lab = nxt.select("id", F.col("c2").alias("c"))
 
 
+def salted(df: DataFrame) -> DataFrame:
+    """A copy for each salt, so that the rows of a frequent key can be dealt over SALTS tasks."""
+    return df.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+
+
+def salt(col: str):
+    return F.pmod(F.xxhash64(col), F.lit(SALTS)).cast("int").alias("salt")
+
+
+def crowded(reps: DataFrame, comp: DataFrame) -> DataFrame:
+    """(id, c): rows, with their component so far, under prefixes with more rows than the window and several components."""
+    rows = reps.join(comp, "id", "left").select("id", F.coalesce("component", "id").alias("c"), salt("id"), F.posexplode(F.array(*[F.substring("sig", t * DEPTH * 4 + 1, LEAST * 4) for t in range(TREES)])).alias("tree", "pre"))
+    many = rows.groupBy("tree", "pre").agg(F.count("*").alias("n"), F.min("c").alias("lo"), F.max("c").alias("hi")).where((F.col("n") > NEXT + 1) & (F.col("lo") < F.col("hi")))
+    return rows.join(salted(many.select("tree", "pre")), ["tree", "pre", "salt"], "left_semi").select("id", "c").distinct()
+
+
+def common(left: list[np.ndarray], right: list[np.ndarray], width: int = 4096) -> np.ndarray:
+    """Sizes of all intersections of sorted distinct arrays, counted by matrix products over slices of the shared values."""
+    x, y = np.concatenate(left), np.concatenate(right)
+    i, j = np.repeat(np.arange(len(left)), [len(v) for v in left]), np.repeat(np.arange(len(right)), [len(v) for v in right])
+    both = np.intersect1d(x, y)
+    out = np.zeros((len(left), len(right)), np.float32)  # whole numbers stay exact below 2^24
+    for k in range(0, len(both), width):
+        part, sides = both[k:k + width], []
+        for v, at, n in ((x, i, len(left)), (y, j, len(right))):
+            pos = np.minimum(np.searchsorted(part, v), len(part) - 1)
+            hit = part[pos] == v
+            m = np.zeros((n, len(part)), np.float32)
+            m[at[hit], pos[hit]] = 1
+            sides.append(m)
+        out += sides[0] @ sides[1].T
+    return out.astype(np.int64)
+
+
+def forest(ok: np.ndarray) -> list[tuple[int, int]]:
+    """Links (row, column) of a spanning forest of the bipartite graph ok."""
+    left, right, out = np.zeros(ok.shape[0], bool), np.zeros(ok.shape[1], bool), []
+    for start in np.flatnonzero(ok.any(1)):
+        if left[start]:
+            continue
+        left[start], todo = True, [(0, start)]
+        while todo:
+            side, k = todo.pop()
+            new = np.flatnonzero(ok[:, k] & ~left) if side else np.flatnonzero(ok[k] & ~right)
+            (left if side else right)[new] = True
+            out += [(x, k) if side else (k, x) for x in new]
+            todo += [(1 - side, x) for x in new]
+    return out
+
+
+def over_blocks(groups: DataFrame, percent: int) -> DataFrame:
+    """groups(g, id, c, s, hot) -> (g, a, b): links of groups whose common frequent shingles suffice, enough to connect all of them.
+
+    c is the component of all rows of the group, or null; blocks within one component are not compared.
+    """
+    big = groups.groupBy("c").agg(F.count("*").alias("n")).where(f"n >= {BLOCK} and c is not null").select("c", F.col("c").alias("big"))
+    step = max(math.log(100 / percent), 0.01) * 1.0001  # sizes more than one band apart cannot match
+    rows = groups.join(F.broadcast(big), "c", "left").withColumn("big", F.coalesce("big", F.lit(-1))).withColumn("alone", F.expr("big <> -1")).withColumn("band", F.floor(F.log("s") / step))
+    key = ["alone", "big", "band"]
+    count = rows.groupBy(*key).agg(F.ceil(F.count("*") / BLOCK).alias("chunks"))
+    rows = cut(rows.join(F.broadcast(count), key).withColumn("chunk", F.pmod(F.xxhash64("id"), F.col("chunks"))).withColumn("block", F.concat_ws(":", *key, "chunk")))
+    blocks = rows.groupBy("block", *key).agg(F.count("*").alias("n")).drop("n")
+    a, b = blocks.alias("a"), blocks.alias("b")
+    pairs = a.join(b, F.expr("a.block <= b.block and abs(a.band - b.band) <= 1 and not (a.alone and b.alone and a.big = b.big)"))
+    pairs = pairs.select(F.concat_ws("|", "a.block", "b.block").alias("pair"), F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("a.block").alias("block")), F.struct(F.lit(1).alias("side"), F.col("b.block").alias("block")))).alias("x")).select("pair", "x.*")
+
+    def links(df: pd.DataFrame) -> pd.DataFrame:
+        p, q = df[df["side"] == 0], df[df["side"] == 1]
+        if p.empty or q.empty:
+            return pd.DataFrame({"g": [], "a": [], "b": []})
+        both = common([np.asarray(v, np.int64) for v in p["hot"]], [np.asarray(v, np.int64) for v in q["hot"]])
+        total = p["s"].to_numpy()[:, None] + q["s"].to_numpy()[None, :] - both
+        ok = (100 * both >= percent * total) & (p["id"].to_numpy()[:, None] != q["id"].to_numpy()[None, :])
+        found = [(int(i), int(j)) for i, j in forest(ok)]
+        pg, qg, pi, qi = (list(v) for v in (p["g"], q["g"], p["id"], q["id"]))
+        return pd.DataFrame([(pg[i], pi[i], qi[j]) for i, j in found] + [(qg[j], qi[j], pi[i]) for i, j in found], columns=["g", "a", "b"])
+
+    return rows.select("block", "g", "id", "s", "hot").join(pairs, "block").groupBy("pair").applyInPandas(links, "g string, a long, b long")
+
+
+def exact(full: DataFrame, percent: int) -> DataFrame:
+    """full(id, c, x) -> (a, b): true links that connect all rows of similarity percent or more not yet in one component c."""
+    def spread(parts):
+        for p in parts:
+            for i, c, x in zip(p["id"], p["c"], p["x"]):
+                yield pd.DataFrame({"id": i, "c": c, "w": np.frombuffer(x, np.int64)})
+
+    words = cut(full.mapInPandas(spread, "id long, c long, w long"))
+    often = words.groupBy("w").agg(F.count("*").alias("n")).where(F.col("n") > RARE).select("w", F.lit(True).alias("often"))
+    marked = words.select("*", salt("id")).join(salted(often), ["w", "salt"], "left").select("id", "c", F.struct(F.coalesce("often", F.lit(False)).alias("often"), "w").alias("w"))
+    rows = marked.groupBy("id", "c").agg(F.sort_array(F.collect_list("w")).alias("ws")).withColumn("s", F.size("ws"))  # rare ones first
+    first = F.slice("ws", 1, F.col("s") - F.ceil(F.col("s") * percent / 100).cast("int") + 1)
+    rows = cut(rows.select("id", "c", "s", F.filter(first, lambda v: ~v["often"])["w"].alias("rare"), F.filter("ws", lambda v: v["often"])["w"].alias("hot")))
+    # a pair with a rare shingle in common has its first common one in both first parts
+    a, b = (rows.select("id", "c", "s", F.explode("rare").alias("w")).alias(n) for n in "ab")
+    near = a.join(b, F.expr(f"a.w = b.w and a.id < b.id and a.c <> b.c and 100 * least(a.s, b.s) >= {percent} * greatest(a.s, b.s)"))
+    found = confirm(near.select(F.col("a.id").alias("a"), F.col("b.id").alias("b")).distinct(), full.select("id", "x"), percent)
+    # any other pair has its whole intersection among the frequent ones; rows of equal size and frequent set are alike
+    dense = cut(rows.where(100 * F.size("hot") >= percent * F.col("s")).where("size(hot) > 0").withColumn("g", F.md5(F.concat_ws(",", "s", F.col("hot").cast("array<string>")))))
+    groups = cut(dense.groupBy("g").agg(F.min("id").alias("id"), F.min("c").alias("lo"), F.max("c").alias("hi"), F.first("s").alias("s"), F.first("hot").alias("hot")))
+    inner = groups.where(f"lo < hi and 100 * size(hot) >= {percent} * (2 * s - size(hot))").select("g", F.col("id").alias("to"))
+    outer = cut(over_blocks(groups.select("g", "id", F.expr("if(lo = hi, lo, null)").alias("c"), "s", "hot"), percent))
+    star = inner.union(outer.groupBy("g").agg(F.min("b").alias("to")))
+    rest = dense.select("id", "g", salt("id")).join(salted(star), ["g", "salt"]).where("id <> to").select(F.col("id").alias("a"), F.col("to").alias("b"))
+    return found.union(outer.select("a", "b")).union(rest).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def merged(comp: DataFrame, pairs: DataFrame, labels: DataFrame) -> DataFrame:
+    """comp after more links; labels(id, c) has the components so far of their ends."""
+    c = pairs.join(labels.toDF("a", "x"), "a").join(labels.toDF("b", "y"), "b").where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    new = cut(components(c).toDF("old", "component"))
+    known = comp.union(new.join(comp, F.col("old") == F.col("id"), "left_anti").select("old", "old").toDF("id", "component")).withColumnRenamed("component", "old")
+    return known.join(new, "old", "left").select("id", F.coalesce("component", "old").alias("component"))
+
+
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept)."""
     s = cut(sets(docs, width, True))
@@ -145,6 +268,10 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     used = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
     full = cut(sets(docs.join(used, "doc_id", "left_semi").dropDuplicates(["doc_id"]), width, False).select("doc_id", "x"))
     comp = components(confirm(pairs, full, percent))
+    more = cut(crowded(reps.select("id", "sig"), comp))
+    if not more.isEmpty():
+        full = cut(sets(docs.join(more.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"]), width, False).select(F.col("doc_id").alias("id"), "x").join(more, "id"))
+        comp = merged(comp, cut(exact(full, percent)), more)
     cls = reps.join(comp, "id", "left").select("cls", F.coalesce("component", "id").alias("component"))
     out = s.select("doc_id", "n_shingles", "cls").join(cls, "cls", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id")).withColumn("kept", F.col("doc_id") == F.col("component_id"))

@@ -171,3 +171,33 @@ def test_pages():
     assert html.extract(page) == "Head & more\n\nFirst bold text, with words. And more.\n\nSecond one, also with words, really."
     assert html.extract(None) == html.extract("") == "" and html.extract("<<p <b>broken").strip()
     assert hashlib.sha256(html.extract(page).encode()).hexdigest() == hashlib.sha256(html.extract(page).encode()).hexdigest()
+
+
+@pytest.mark.parametrize("kind", ["rare", "frequent"])
+def test_near_duplicates_in_a_crowded_region(spark, monkeypatch, kind):
+    """Texts on one template just below the threshold; true pairs are told apart by a few rare or a few frequent words."""
+    monkeypatch.setattr(neardup, "BLOCK", 64, raising=False)
+    r, texts = random.Random(5), []
+    base = [f"t{i}" for i in range(350)]
+    if kind == "rare":
+        for i in range(200):
+            same = [f"p{i}w{k}" for k in range(12)]
+            texts += [" ".join([*base, *same, *(f"q{i}{s}w{k}" for k in range(38))]) for s in "ab"]
+    else:
+        for i in range(400):
+            own = r.sample(range(60), 10)
+            texts.append(" ".join([*base[:330], *(f"f{x}w{k}" if k else f"u{i}x{x}" for x in own for k in range(8))]))
+    sets = []
+    for t in texts:
+        w = t.split()
+        sets.append(set(zip(w, w[1:])))
+    up = list(range(len(texts)))
+    find = lambda x: x if up[x] == x else find(up[x])
+    for i, a in enumerate(sets):
+        for j in range(i):
+            if 100 * len(a & sets[j]) >= 80 * len(a | sets[j]):
+                x, y = sorted((find(i), find(j)))
+                up[y] = x
+    want = {i: find(i) for i in range(len(texts))}
+    assert 1 < len(set(want.values())) < len(texts)
+    assert {r.doc_id: r.component_id for r in neardup.near_duplicates(rows(spark, texts), 2).collect()} == want
