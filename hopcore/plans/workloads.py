@@ -36,6 +36,18 @@ def doc_line(spark, d) -> DataFrame:
     return side("src").join(side("dst"), "line").where("src < dst").select("src", "dst").distinct()
 
 
+def doc_line_hub(spark, d) -> DataFrame:
+    """Documents (even) and the lines of 20 characters or more that two or more of them hold (odd), however frequent; no pairs.
+
+    Documents sharing a line are two arcs apart, so h hops between documents are 2h arcs here.
+    """
+    doc = spark.read.parquet(f"{d}/documents.parquet")
+    l = doc.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).where("length(line) >= 20").distinct()  # noqa: E741
+    l = l.select((F.col("doc_id") * 2).alias("src"), (F.conv(F.substring(F.md5("line"), 1, 15), 16, 10).cast("long") * 2 + 1).alias("dst"))  # noqa: E741
+    many = l.groupBy("dst").agg(F.count("*").alias("n")).where("n >= 2").select("dst")
+    return l.join(many, "dst", "left_semi").select("src", "dst")
+
+
 EDGE_SQL = {
     "co_part": """SELECT a.p AS src, b.p AS dst FROM (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem) a
  JOIN (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem) b ON a.o = b.o AND a.p < b.p
@@ -50,7 +62,11 @@ EDGE_SQL = {
 }
 EDGE_SQL["doc_line"] = """WITH l0 AS (SELECT DISTINCT doc_id, line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 20),
  l AS (SELECT doc_id, line FROM l0 WHERE line IN (SELECT line FROM l0 GROUP BY line HAVING count(*) BETWEEN 2 AND 50)) """ + EDGE_SQL["doc_line"]
-BUILDERS = {"co_part": co_part, "order_part": order_part, "order_chain": order_chain, "user_contact": user_contact, "doc_line": doc_line}
+EDGE_SQL["doc_line_hub"] = """WITH l AS (SELECT DISTINCT doc_id * 2 AS d, CAST('0x' || substr(md5(line), 1, 15) AS BIGINT) * 2 + 1 AS n FROM (
+ SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 20),
+ e AS (SELECT d, n FROM l WHERE n IN (SELECT n FROM l GROUP BY n HAVING count(*) >= 2))
+ SELECT least(d, n) AS src, greatest(d, n) AS dst FROM e"""
+BUILDERS = {"co_part": co_part, "order_part": order_part, "order_chain": order_chain, "user_contact": user_contact, "doc_line": doc_line, "doc_line_hub": doc_line_hub}
 
 
 def load(spark: SparkSession, d: str, name: str) -> HopGraph:

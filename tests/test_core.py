@@ -73,3 +73,19 @@ def test_sql(spark):
         if cols != sorted(want.column_names) or sorted(map(tuple, got.select(cols).collect())) != sorted(zip(*[want[c].to_pylist() for c in cols])):
             wrong.append(name)
     assert not wrong
+
+
+def test_frequent_line_connects_its_documents(spark, tmp_path):
+    """A line in more than 50 documents: every one of them reaches the others through the line's vertex."""
+    from pyspark.sql import functions as F
+
+    from hopcore.plans import workloads
+
+    docs = spark.range(60).select(F.col("id").alias("doc_id"), F.concat(F.lit("one line that all sixty documents hold\n"), F.col("id")).alias("text"))
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    g = workloads.load(spark, str(tmp_path), "doc_line_hub")
+    assert g.edges().count() == 60
+    assert values(ball.sizes(g, 2), "size") == [60] * 61  # 59 documents and the line, or 60 documents
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    assert sorted(con.execute(workloads.EDGE_SQL["doc_line_hub"]).fetchall()) == sorted(map(tuple, g.edges().collect()))
