@@ -19,7 +19,8 @@ ACCENTED = "àáâãäåæçèéêëìíîïñòóôõöøùúûüýÿßœ"
 LOWER = "abcdefghijklmnopqrstuvwxyz"
 MAIL = re.compile(r"[\w.%+\-]+@(?:[\w\-]+\.)+[^\W\d_]{2,}")
 IPV4 = re.compile(r"(?<![\d.])(?:(?:25[0-5]|2[0-4]\d|1?\d?\d)\.){3}(?:25[0-5]|2[0-4]\d|1?\d?\d)(?![\d]|\.\d)")
-CARD = re.compile(r"(?<!\d)\d(?:[ \-]?\d){12,18}(?!\d)")
+RUN = re.compile(r"\d+(?:[ \-]\d+)*")  # digit groups with single gaps; cards are looked for at the borders of groups
+GROUP = re.compile(r"\d+")
 PHONE = re.compile(r"(?<![\w])(?:\+?1[ .\-]?)?\(?\d{3}\)?[ .\-]\d{3}[ .\-]\d{4}(?!\d)")
 SSN = re.compile(r"(?<!\d)(?!000|666|9)\d{3}-(?!00)\d{2}-(?!0000)\d{4}(?!\d)")
 ISO_DATE = re.compile(r"(?<!\d)(?:19|20)\d\d-\d\d-\d\d(?!\d)")
@@ -122,10 +123,31 @@ def swap_date(s: str, form: str, back: bool = False) -> str:
 RULES = [
     (MAIL, lambda s: swap_mail(s)), (IPV4, lambda s: swap_ip(s)), (ISO_DATE, lambda s: swap_date(s, "%Y-%m-%d")),
     (DMY_DATE, lambda s: swap_date(s, f"%d{s[2]}%m{s[2]}%Y")), (SSN, lambda s: swap_digits(s, "ssn")),
-    (PHONE, lambda s: swap_digits(s, "phone", 1 if sum(c.isdigit() for c in s) == 11 else 0)), (CARD, lambda s: swap_card(s)),
+    (PHONE, lambda s: swap_digits(s, "phone", 1 if sum(c.isdigit() for c in s) == 11 else 0)),
 ]
 
 
+def cards(text: str, taken: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Spans of 13 to 19 digits with a valid check digit from group border to group border, the longest of a run first."""
+    out = []
+    for m in RUN.finditer(text):
+        if m.end() - m.start() < 13:
+            continue
+        groups, found = [(m.start() + g.start(), m.start() + g.end()) for g in GROUP.finditer(m.group())], []
+        for i, (s, _) in enumerate(groups):
+            n = 0
+            for a, e in groups[i:]:
+                n += e - a
+                if n > 19:
+                    break
+                if n >= 13 and luhn([int(c) for c in text[s:e] if c.isdigit()]) == 0 and not any(s < y and x < e for x, y in taken):
+                    found.append((-n, s, e))
+        for _, s, e in sorted(found):
+            if not any(s < y and x < e for x, y in out):
+                out.append((s, e))
+    return out
+
+
 def scrub(text: str | None) -> tuple[str | None, int]:
     """Text and number of values replaced; spans found by an earlier rule are left alone by later ones."""
     if text is None or not any(c in text for c in "0123456789@"):
@@ -136,6 +158,7 @@ def scrub(text: str | None) -> tuple[str | None, int]:
             new = f(m.group())
             if new != m.group() and not any(m.start() < e and s < m.end() for s, e, _ in spans):
                 spans.append((m.start(), m.end(), new))
+    spans += [(s, e, swap_card(text[s:e])) for s, e in cards(text, [x[:2] for x in spans])]
     at, out = 0, []
     for s, e, new in sorted(spans):
         out += [text[at:s], new]

@@ -201,3 +201,12 @@ def test_near_duplicates_in_a_crowded_region(spark, monkeypatch, kind):
     want = {i: find(i) for i in range(len(texts))}
     assert 1 < len(set(want.values())) < len(texts)
     assert {r.doc_id: r.component_id for r in neardup.near_duplicates(rows(spark, texts), 2).collect()} == want
+
+
+@pytest.mark.parametrize("text", ["paid 4785380592391139 12/27", "item 3 4785380592391139", "4785 3805 9239 1139 12 3", "1 4785380592391139 4785380592391139 2"])
+def test_card_beside_other_numbers(text):
+    out, n = pii.scrub(text)
+    new = pii.swap_card("4785380592391139")
+    plain = "".join(c for c in out if c.isdigit())
+    assert n == text.replace(" ", "").count("4785380592391139") and new in plain and "4785380592391139" not in plain
+    assert plain == "".join(c for c in text if c.isdigit()).replace("4785380592391139", new)
