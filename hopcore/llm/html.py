@@ -17,10 +17,11 @@ SKIP = set("script style head title noscript template nav header footer aside fo
 INLINE = set("a abbr b bdi bdo big cite code data del dfn em font i ins kbd mark q s samp small span strike strong sub sup time tt u var wbr br img".split())
 VOID = set("area base br col embed hr img input link meta param source track wbr".split())
 CLOSES = {"p": {"p"}, "li": {"li", "p"}, "dd": {"dd", "dt", "p"}, "dt": {"dd", "dt", "p"}, "tr": {"tr", "td", "th", "p"}, "td": {"td", "th", "p"}, "th": {"td", "th", "p"}}
-NOISE = re.compile(r"(?:^|[\s_-])(?:ads?|advert\w*|banner|sponsor\w*|promo\w*|sidebar|side|menu|nav\w*|footer|header|breadcrumb\w*|cookies?|consent|notice|popup|modal|share|social|related|comments?|disqus|reply|replies|newsletter|subscribe|toolbar|widget)(?:$|[\s_-])", re.I)
+NOISE = re.compile(r"(?:ads?|advert\w*|banner|sponsor\w*|promo\w*|sidebar|side|menu|nav\w*|footer|header|breadcrumb\w*|cookies?|consent|notice|popup|modal|share|social|related|comments?|disqus|reply|replies|newsletter|subscribe|toolbar|widget)", re.I)
+WHOLE = {"html", "body", "main", "article"}  # never noise by class
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<![^>]*>|<\?[^>]*>|<(/?)([A-Za-z][\w:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
 RAW = {t: re.compile(rf"</{t}\s*>", re.I) for t in ("script", "style", "textarea", "title", "noscript", "iframe")}
-ATTR = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
+ATTR = re.compile(r"""([^\s"'>/=]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
 PUNCT = re.compile(r"[.,;:!?…]")
 FLOOR = 0.12  # share of the best path's fused score that a path must reach
 
@@ -71,8 +72,9 @@ def blocks(page: str):
                 stack.pop()
         if tag in VOID or m[3].endswith("/"):
             continue
-        marks = " ".join(x for a in ATTR.findall(m[3]) for x in a)
-        off = skipped() or tag in SKIP or bool(NOISE.search(marks)) or " hidden" in m[3].lower()
+        attrs = {a[0].lower(): a[1] or a[2] or a[3] for a in reversed(ATTR.findall(m[3]))}  # the first of a name counts
+        marks = " ".join(attrs.get(x, "") for x in ("class", "id", "role")).split()
+        off = skipped() or tag in SKIP or "hidden" in attrs or tag not in WHOLE and any(NOISE.fullmatch(x) for x in marks)
         if tag in RAW:
             end = RAW[tag].search(page, at)
             at = end.end() if end else len(page)

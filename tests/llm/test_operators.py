@@ -210,3 +210,9 @@ def test_card_beside_other_numbers(text):
     plain = "".join(c for c in out if c.isdigit())
     assert n == text.replace(" ", "").count("4785380592391139") and new in plain and "4785380592391139" not in plain
     assert plain == "".join(c for c in text if c.isdigit()).replace("4785380592391139", new)
+
+
+@pytest.mark.parametrize("tag", ['body class="has-sidebar"', 'div class="no-comments"', 'div style="overflow: hidden"', 'body class="sidebar"', 'div title="not hidden"'])
+def test_loose_matches_keep_their_text(tag):
+    noise = '<p class="ad">Buy now, really.</p><p hidden>Not shown, really.</p><p class="big sidebar">Aside, really.</p>'
+    assert html.extract(f"<{tag}><p>A sentence, with marks, that stays.</p>{noise}</{tag.split()[0]}>") == "A sentence, with marks, that stays."
