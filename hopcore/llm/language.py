@@ -1,24 +1,27 @@
 """Language identification by piece unigrams with segmentations summed out.
 
-Pieces come from a fixed public vocabulary (its path is a parameter); each language has piece probabilities
-fitted by expectation-maximisation over all segmentations of its training words. A text's score sums the
-forward log-likelihoods of its words under each language. Null text or text without a letter is ``und``
-with score 0; a null training label is left out; an empty table gives no rows; with no labels all is ``und``.
-The fit reads a bounded sample of labelled rows (SAMPLE_ROWS); every text is scored whole.
+Pieces come from a fixed public vocabulary (its path is a parameter) of pieces up to MAX_PIECE letters, and from single
+letters; each language has piece probabilities fitted by expectation-maximisation over all segmentations of its
+training words, and a vocabulary piece not met in training has the floor probability. A text's score sums the forward log-likelihoods
+of its words under each language. Words are scored many at a time, position by position, with the last MAX_PIECE
+states kept and rescaled for each word and language, so a word of any length costs time in proportion to its length.
+
+Null text or text without a letter is ``und`` with score 0; a null training label is left out; repeated rows are each
+predicted; an empty table gives no rows; other columns are ignored; with no labels at all nothing can be predicted: all is ``und``. The fit
+reads at most SAMPLE_TEXTS distinct texts of each language, chosen by hash; every text is scored whole.
 """
 import json
-import math
 import re
-from collections import Counter
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-SAMPLE_ROWS = 600
-TYPES = 4000  # most frequent word types kept per language from the bounded sample
+SAMPLE_TEXTS = 150  # distinct training texts of each language; the fit is on the driver
 MAX_PIECE = 8
+FLOOR = 1e-7
+KEEP = 300_000  # words whose scores are remembered by a task
 LETTERS = re.compile(r"[^\W\d_]+")
 
 
@@ -47,69 +50,164 @@ def vocabulary(path: str | None = None) -> set[str]:
     return out
 
 
-def _lattice(word: str, pieces) -> list[list[tuple[int, str]]]:
-    """For each end: (start, piece); single letters always count as pieces."""
-    return [[(i, word[i:j]) for i in range(max(0, j - MAX_PIECE), j) if j - i == 1 or word[i:j] in pieces] for j in range(1, len(word) + 1)]
+class Lattice:
+    """Words of one length, with the piece number (0: none) of every stretch of at most MAX_PIECE letters."""
+
+    def __init__(self, words: list[str], pieces: dict[str, int], other: int):
+        n = self.length = len(words[0])
+        get = pieces.get
+        at = [(j - k, j) for j in range(1, n + 1) for k in range(1, min(j, MAX_PIECE) + 1)]
+        found = [[get(w[i:j], other if j - i == 1 else 0) for i, j in at] for w in words]
+        self.ids = np.array(found, np.int32).T  # one row per stretch, ends in order
+        self.at = at
+
+    def steps(self):
+        """(end, [(start, piece numbers of the words)])"""
+        k = 0
+        for j in range(1, self.length + 1):
+            m = min(j, MAX_PIECE)
+            yield j, [(self.at[x][0], self.ids[x]) for x in range(k, k + m)]
+            k += m
+
+
+def by_length(words: list[str], most: int = 1 << 20):
+    """Words of equal length, in groups of bounded size."""
+    groups: dict[int, list[str]] = {}
+    for w in words:
+        groups.setdefault(len(w), []).append(w)
+    for n, g in sorted(groups.items()):
+        step = max(1, most // (n * MAX_PIECE))
+        for k in range(0, len(g), step):
+            yield g[k:k + step]
+
+
+def forward(lat: Lattice, table: np.ndarray) -> np.ndarray:
+    """Log of the sum over all segmentations, a row per word and a column per language."""
+    state, shift = {0: np.ones((lat.ids.shape[1], table.shape[1]))}, 0.0
+    for j, arcs in lat.steps():
+        state[j] = sum(state[i] * table[p] for i, p in arcs)
+        state.pop(j - MAX_PIECE, None)
+        if j % 16 == 0:  # each state is at least FLOOR times the one before, so none is lost in between
+            top = np.max(list(state.values()), axis=0)
+            state = {k: np.maximum(v / top, 1e-200) for k, v in state.items()}
+            shift = shift + np.log(top)
+    return np.log(state[lat.length]) + shift
+
+
+def expected(lat: Lattice, prob: np.ndarray, weight: np.ndarray, size: int) -> np.ndarray:
+    """Expected piece counts over all segmentations of weighted words under one language."""
+    n, steps = lat.ids.shape[1], list(lat.steps())
+    fwd, back = np.zeros((lat.length + 1, n)), np.zeros((lat.length + 1, n))
+    fwd[0] = back[-1] = 1.0
+    scale = np.ones((lat.length + 1, n))  # fwd[j] is divided by all scales up to j
+    for j, arcs in steps:
+        run = np.ones(n)
+        for i, p in arcs:  # starts run backwards from j - 1
+            fwd[j] += fwd[i] * prob[p] / run
+            run = run * scale[i] if i else run
+        scale[j] = np.maximum(fwd[j], 1e-200)
+        fwd[j] /= scale[j]
+    out = np.zeros(size)
+    for j, arcs in reversed(steps):
+        run = scale[j].copy()
+        for i, p in arcs:
+            x = prob[p] / run
+            back[i] += x * back[j]
+            out += np.bincount(p, weights=fwd[i] * x * back[j] * weight, minlength=size)
+            run = run * scale[i] if i else run
+    out[0] = 0.0
+    return out
 
 
-def fit(counts: dict[str, Counter], pieces: set[str], rounds: int = 3) -> tuple[list[str], dict[str, np.ndarray], np.ndarray]:
-    """Languages, piece -> probabilities per language, floor probabilities of an unseen piece."""
+def fit(counts: dict[str, dict[str, int]], pieces: set[str], rounds: int = 3) -> tuple[list[str], dict[str, int], np.ndarray]:
+    """Languages, piece numbers, and a table of probabilities (piece by language); row 0 is no piece, row 1 an unseen letter."""
     langs = sorted(counts)
-    found: dict[str, dict[str, float]] = {}
-    for lang in langs:
-        lat = {w: _lattice(w, pieces) for w in counts[lang]}
-        prob = None
+    letters = {c for d in counts.values() for w in d for c in w}
+    number = {p: k for k, p in enumerate(sorted(pieces | letters), 2)}
+    size = len(number) + 2
+    lengths = np.array([0, 1, *map(len, number)])
+    table = np.full((size, len(langs)), FLOOR)
+    for k, lang in enumerate(langs):
+        lats = [(Lattice(g, number, 1), np.array([counts[lang][w] for w in g], float)) for g in by_length(list(counts[lang]))]
+        prob = 0.1 ** lengths
         for _ in range(rounds):
-            exp: dict[str, float] = {}
-            for w, n in counts[lang].items():
-                ends = lat[w]
-                get = (lambda p: 0.1 ** len(p)) if prob is None else (lambda p: prob.get(p, 1e-12))
-                fwd = [1.0] + [0.0] * len(w)
-                for j, e in enumerate(ends, 1):
-                    fwd[j] = sum(fwd[i] * get(p) for i, p in e)
-                back = [0.0] * len(w) + [1.0]
-                for j in range(len(w), 0, -1):
-                    for i, p in ends[j - 1]:
-                        back[i] += get(p) * back[j]
-                z = fwd[-1] or 1e-300
-                for j, e in enumerate(ends, 1):
-                    for i, p in e:
-                        exp[p] = exp.get(p, 0.0) + n * fwd[i] * get(p) * back[j] / z
-            total = sum(exp.values()) or 1.0
-            prob = {p: x / total for p, x in exp.items()}
-        found[lang] = prob or {}
-    floor = 1e-7
-    table = {p: np.array([found[x].get(p, 0.0) * 0.999 + floor for x in langs]) for p in {q for d in found.values() for q in d}}
-    return langs, table, np.full(len(langs), floor)
-
-
-def word_loglik(word: str, pieces: set[str], table: dict, floor: np.ndarray) -> np.ndarray:
-    f, shift = [np.ones(len(floor))], 0.0
-    for j in range(1, len(word) + 1):
-        cur = f[j - 1] * table.get(word[j - 1], floor)
-        for i in range(max(0, j - MAX_PIECE), j - 1):
-            p = word[i:j]
-            if p in table:
-                cur = cur + f[i] * table[p]
-        f.append(cur)
-        if j % 16 == 0:  # keep very long words within double range
-            s = cur.max()
-            f = [x / s for x in f]
-            shift += math.log(s)
-    return np.log(f[-1]) + shift
+            prob[0] = 0.0
+            exp = sum(expected(lat, prob, w, size) for lat, w in lats)
+            prob = exp / max(exp.sum(), 1e-300)
+        table[:, k] += prob * 0.999
+    table[0] = 0.0
+    return langs, number, table
+
+
+def word_scores(words: list[str], number: dict[str, int], table: np.ndarray) -> dict[str, np.ndarray]:
+    out = {}
+    for g in by_length(words):
+        out.update(zip(g, forward(Lattice(g, number, 1), table)))
+    return out
 
 
 def train(labelled: DataFrame, pieces: set[str]):
-    """labelled(text, lang) -> model; at most SAMPLE_ROWS rows are read, chosen by hash."""
+    """labelled(text, lang) -> model; each language gives a bounded number of distinct texts."""
     have = labelled.where("lang is not null and text is not null").select("lang", "text", F.xxhash64("text").alias("h"))
-    n = have.count()
-    keep = have if n <= SAMPLE_ROWS else have.where(F.pmod("h", F.lit(1 << 30)) < int((1 << 30) * min(1.0, SAMPLE_ROWS / n)))
-    w = keep.select("lang", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(r"(\p{L}+)"))).alias("w"))
-    counts: dict[str, Counter] = {}
-    for r in w.where(F.length("w") <= 40).groupBy("lang", "w").agg(F.count("*").alias("n")).toLocalIterator():
-        counts.setdefault(r["lang"], Counter())[r["w"]] = r["n"]
-    counts = {k: Counter(dict(sorted(c.items(), key=lambda x: (-x[1], x[0]))[:TYPES])) for k, c in counts.items()}
-    return fit(counts, pieces) if counts else ([], {}, np.zeros(0))
+    per = {r["lang"]: r["n"] for r in have.groupBy("lang").agg(F.approx_count_distinct("h").alias("n")).collect()}  # one row per language
+    if not per:
+        return [], {}, np.zeros((2, 0))
+    room = 1 << 30
+    share = F.create_map(*[x for k, n in per.items() for x in (F.lit(k), F.lit(min(room, int(room * 2 * SAMPLE_TEXTS / max(n, 1)) + 1)))])
+    some = have.where(F.pmod("h", F.lit(room)) < F.element_at(share, F.col("lang"))).groupBy("lang", "h").agg(F.first("text").alias("text"))
+    nth = F.row_number().over(Window.partitionBy("lang").orderBy(F.pmod("h", F.lit(room)), "h"))
+    some = some.withColumn("k", nth).where(F.col("k") <= SAMPLE_TEXTS)
+    w = some.select("lang", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(r"(\p{L}+)"))).alias("w"))
+    counts: dict[str, dict[str, int]] = {k: {} for k in per}
+    for r in w.groupBy("lang", "w").agg(F.count("*").alias("n")).toLocalIterator():
+        counts[r["lang"]][r["w"]] = r["n"]
+    return fit(counts, pieces)
+
+
+class Scorer:
+    """Scores of texts; remembers those of words."""
+
+    def __init__(self, model):
+        self.langs, self.number, self.table = model
+        self.forget()
+
+    def forget(self):
+        self.row, self.scores, self.used = {}, np.zeros((1024, len(self.langs))), 0
+
+    def learn(self, words: list[str]):
+        """Scores of new words; a stretch without a letter proper counts nothing (row -1)."""
+        plain = [w if w.isalpha() else "".join(filter(str.isalpha, w)) for w in words]
+        found = word_scores([w for w in set(plain) if w], self.number, self.table)
+        need = self.used + len(words)
+        if need > len(self.scores):
+            self.scores = np.concatenate([self.scores, np.zeros((max(need, len(self.scores)), len(self.langs)))])
+        for w, p in zip(words, plain):
+            if p:
+                self.scores[self.used] = found[p]
+                self.row[w] = self.used
+                self.used += 1
+            else:
+                self.row[w] = -1
+
+    def predict(self, texts) -> list[tuple[str, float]]:
+        found = [LETTERS.findall(t.lower()) if t else [] for t in texts]
+        if self.used > KEEP:
+            self.forget()
+        new = list(set().union(*found) - self.row.keys())
+        if new and self.langs:
+            self.learn(new)
+        out = []
+        for words in found:
+            rows = np.fromiter(map(self.row.__getitem__, words), np.int64, len(words)) if self.langs else np.zeros(0, np.int64)
+            rows = rows[rows >= 0]
+            if not len(rows):
+                out.append(("und", 0.0))
+                continue
+            total = self.scores[rows].sum(0)
+            p = np.exp(total - total.max())
+            k = int(p.argmax())
+            out.append((self.langs[k], float(p[k] / p.sum())))
+        return out
 
 
 def predict(docs: DataFrame, model, id_col: str = "doc_id") -> DataFrame:
@@ -117,28 +215,15 @@ def predict(docs: DataFrame, model, id_col: str = "doc_id") -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(parts):
-        langs, table, floor = shared.value
-        memo: dict[str, np.ndarray] = {}
+        scorer = Scorer(shared.value)
         for df in parts:
-            out = []
-            for t in df["text"]:
-                seen = Counter(LETTERS.findall(t.lower())) if t is not None else None
-                if not seen or not langs:
-                    out.append(("und", 0.0))
-                    continue
-                total = np.zeros(len(langs))
-                for w, n in seen.items():
-                    v = memo.get(w)
-                    if v is None:
-                        v = word_loglik(w, (), table, floor)
-                        if len(memo) < 200_000:
-                            memo[w] = v
-                    total += n * v
-                p = np.exp(total - total.max())
-                p /= p.sum()
-                k = int(p.argmax())
-                out.append((langs[k], float(p[k])))
-            yield pd.DataFrame({"doc_id": df["doc_id"], "lang_pred": [x[0] for x in out], "score": [x[1] for x in out]})
+            texts, start, size = df["text"].tolist(), 0, 0
+            for k, t in enumerate(texts, 1):  # some texts at a time
+                size += len(t or "")
+                if size > 1 << 20 or k == len(texts):
+                    got = scorer.predict(texts[start:k])
+                    yield pd.DataFrame({"doc_id": df["doc_id"].iloc[start:k].to_numpy(), "lang_pred": [x[0] for x in got], "score": [x[1] for x in got]})
+                    start, size = k, 0
 
     return docs.select(F.col(id_col).alias("doc_id"), "text").mapInPandas(run, "doc_id long, lang_pred string, score double")
 
@@ -155,6 +240,17 @@ def op2_language_id(spark, sf_dir):
 
 
 def stage_language(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose language is recognised; text without a letter goes."""
-    bad = predict(docs, train(docs.where(~held_out()), vocabulary())).where("lang_pred = 'und'").select("doc_id").distinct()
-    return docs.join(bad, "doc_id", "left_anti").select(docs.columns)
+    """Documents whose language is recognised; a row whose text has no letter goes, and nothing goes if no language can be learned."""
+    model = train(docs.where(~held_out()), vocabulary())
+    if not model[0]:
+        return docs
+    shared = spark.sparkContext.broadcast(model)
+
+    @F.pandas_udf("boolean")
+    def known(s: pd.Series) -> pd.Series:
+        scorer, out, texts = Scorer(shared.value), [], s.tolist()
+        for k in range(0, len(texts), 256):
+            out += [x[0] != "und" for x in scorer.predict(texts[k:k + 256])]
+        return pd.Series(out, dtype=bool)
+
+    return docs.where(known("text"))
