@@ -26,7 +26,6 @@ RARE = 32  # rows that share a shingle and are still compared one by one
 BLOCK = 512  # distinct sets of frequent shingles counted against each other in one task
 SALTS = 32
 WORDS = re.compile(r"[^\x20\x09-\x0D]+")
-LOWER = str.maketrans({c: c + 32 for c in range(65, 91)})
 M1, M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 
@@ -36,22 +35,25 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-SEEDS = mix(np.arange(1, TREES * DEPTH + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+SEEDS = mix(np.arange(1, TREES * DEPTH + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
 
-def shingles(text: str | None, width: int, memo: dict) -> np.ndarray:
+class Hashes(dict):
+    """Hashes by word; forgotten all at once at a bound."""
+
+    def __missing__(self, w: bytes) -> int:
+        if len(self) >= 500_000:
+            self.clear()
+        self[w] = h = xxhash.xxh64_intdigest(w)
+        return h
+
+
+def shingles(text: str | None, width: int, memo: Hashes) -> np.ndarray:
     """Sorted distinct 64-bit shingle hashes."""
-    w = WORDS.findall(text.translate(LOWER)) if text else []
+    w = text.encode("utf-8", "surrogatepass").lower().split() if text else []  # of bytes, both know ASCII only
     if not w:
         return np.zeros(0, np.uint64)
-    h = np.empty(len(w), np.uint64)
-    for i, x in enumerate(w):
-        v = memo.get(x)
-        if v is None:
-            v = xxhash.xxh64_intdigest(x)
-            if len(memo) < 500_000:
-                memo[x] = v
-        h[i] = v
+    h = np.fromiter(map(memo.__getitem__, w), np.uint64, len(w))
     n = max(1, len(w) - width + 1)
     acc = np.full(n, len(w) if len(w) < width else width, np.uint64)
     for k in range(min(width, len(w))):
@@ -60,16 +62,17 @@ def shingles(text: str | None, width: int, memo: dict) -> np.ndarray:
 
 
 def signature(s: np.ndarray) -> np.ndarray:
+    """Least high halves of the products with each seed; the hashes are mixed already."""
     out = np.full(TREES * DEPTH, np.uint64(2**64 - 1))
-    for a in range(0, len(s), 4096):
-        out = np.minimum(out, mix(s[a:a + 4096, None] ^ SEEDS[None, :]).min(0))
+    for a in range(0, len(s), 1024):
+        out = np.minimum(out, (SEEDS[:, None] * s[None, a:a + 1024]).min(1))
     return (out >> np.uint64(32)).astype(">u4")
 
 
 def sets(docs: DataFrame, width: int, signed: bool) -> DataFrame:
     """(doc_id, n_shingles, cls, and set or signature)."""
     def run(parts):
-        memo: dict[str, int] = {}
+        memo = Hashes()
         for p in parts:
             rows = []
             for d, t in zip(p["doc_id"], p["text"]):
@@ -81,12 +84,15 @@ def sets(docs: DataFrame, width: int, signed: bool) -> DataFrame:
     return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, n_shingles long, cls binary, x binary")
 
 
-def candidates(reps: DataFrame) -> DataFrame:
-    """reps(id, sig) -> distinct (a, b): next neighbours in each sorted order."""
-    step = DEPTH * 4
-    rows = reps.select("id", F.posexplode(F.array(*[F.substring("sig", t * step + 1, step) for t in range(TREES)])).alias("tree", "k"))
+def candidates(reps: DataFrame, percent: int) -> DataFrame:
+    """reps(id, sig, n) -> distinct (a, b, close): next neighbours in each sorted order whose set sizes allow a link.
+
+    ``close`` pairs are next to each other in an order and agree in its whole key."""
+    step, cols = DEPTH * 4, "kind int, part int, tree int, k binary, a long, b long, n long, m long, close boolean"
+    rows = reps.select("id", "n", F.posexplode(F.array(*[F.substring("sig", t * step + 1, step) for t in range(TREES)])).alias("tree", "k"))
     parts = max(reps.sparkSession.sparkContext.defaultParallelism, int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     order = rows.repartitionByRange(parts, "tree", "k", "id").sortWithinPartitions("tree", "k", "id")
+    names = [c.split()[0] for c in cols.split(", ")]
 
     def neighbours(it):
         """Pairs inside the partition, and its first and last rows (kind 1, 2) to join partitions."""
@@ -94,25 +100,25 @@ def candidates(reps: DataFrame) -> DataFrame:
 
         part, prev, first, out = TaskContext.get().partitionId(), [], [], []
         for p in it:
-            for tree, k, i in zip(p["tree"], p["k"], p["id"]):
-                for t2, k2, i2 in prev:
-                    if t2 == tree and k2[:LEAST * 4] == k[:LEAST * 4] and i2 != i:
-                        out.append((0, part, tree, None, min(i, i2), max(i, i2)))
-                prev = [*prev[-(NEXT - 1):], (tree, k, i)]
+            for tree, k, i, n in zip(p["tree"], p["k"], p["id"], p["n"]):
+                for d, (t2, k2, i2, n2) in enumerate(reversed(prev)):
+                    if t2 == tree and k2[:LEAST * 4] == k[:LEAST * 4] and i2 != i and 100 * min(n, n2) >= percent * max(n, n2):
+                        out.append((0, part, tree, None, min(i, i2), max(i, i2), n, n2, d == 0 and k2 == k))
+                prev = [*prev[-(NEXT - 1):], (tree, k, i, n)]
                 if len(first) < NEXT:
-                    first.append((1, part, tree, k, i, len(first)))
-            yield pd.DataFrame(out, columns=["kind", "part", "tree", "k", "a", "b"])
+                    first.append((1, part, tree, k, i, len(first), n, 0, False))
+            yield pd.DataFrame(out, columns=names)
             out = []
-        edge = first + [(2, part, t, k, i, j) for j, (t, k, i) in enumerate(prev)]
-        yield pd.DataFrame(edge, columns=["kind", "part", "tree", "k", "a", "b"])
+        yield pd.DataFrame(first + [(2, part, t, k, i, j, n, 0, False) for j, (t, k, i, n) in enumerate(prev)], columns=names)
 
-    found = cut(order.mapInPandas(neighbours, "kind int, part int, tree int, k binary, a long, b long"))
+    found = cut(order.mapInPandas(neighbours, cols))
     # at most 2*NEXT rows per partition; neighbours over a border share the tree and a prefix of the key
     pre = F.substring("k", 1, LEAST * 4)
-    ends = found.where("kind = 2").select((F.col("part") + 1).alias("part"), "tree", pre.alias("pre"), F.col("a").alias("i"))
-    heads = found.where("kind = 1").select("part", "tree", pre.alias("pre"), F.col("a").alias("j"))
-    over = ends.join(heads, ["part", "tree", "pre"]).where("i <> j").select(F.least("i", "j").alias("a"), F.greatest("i", "j").alias("b"))
-    return found.where("kind = 0").select("a", "b").union(over).distinct()
+    ends = found.where("kind = 2").select((F.col("part") + 1).alias("part"), "tree", pre.alias("pre"), F.col("a").alias("i"), "n")
+    heads = found.where("kind = 1").select("part", "tree", pre.alias("pre"), F.col("a").alias("j"), F.col("n").alias("m"))
+    over = ends.join(heads, ["part", "tree", "pre"]).where(f"i <> j and 100 * least(n, m) >= {percent} * greatest(n, m)")
+    over = over.select(F.least("i", "j").alias("a"), F.greatest("i", "j").alias("b"), F.lit(False).alias("close"))
+    return found.where("kind = 0").select("a", "b", "close").union(over).groupBy("a", "b").agg(F.max("close").alias("close"))
 
 
 def confirm(pairs: DataFrame, full: DataFrame, percent: int) -> DataFrame:
@@ -127,22 +133,34 @@ def confirm(pairs: DataFrame, full: DataFrame, percent: int) -> DataFrame:
             return 100 * both >= percent * (len(s) + len(t) - both)
         return pd.Series([one(p, q) for p, q in zip(x, y)], dtype=bool)
 
-    j = pairs.join(full.toDF("a", "x"), "a").join(full.toDF("b", "y"), "b")
+    j = pairs.join(full.toDF("a", "x").hint("merge"), "a").join(full.toDF("b", "y").hint("merge"), "b")  # sets are never broadcast
     return j.where(ok("x", "y")).select("a", "b")
 
 
 def components(pairs: DataFrame) -> DataFrame:
-    """(id, component): least id reachable; minimum labels with pointer jumping."""
+    """(id, component): least id reachable; minimum labels with pointer jumping.
+
+    Each round renames the ends of the links by their labels and drops loops and repeats, so a dense group is soon one row."""
     arcs = cut(pairs.union(pairs.select("b", "a")).distinct().toDF("i", "j"))
     lab = cut(arcs.groupBy(F.col("i").alias("id")).agg(F.least(F.min("j"), F.first("i")).alias("c")))
     while True:
-        near = arcs.join(lab.toDF("j", "c"), "j").groupBy(F.col("i").alias("id")).agg(F.min("c").alias("m"))
-        hop = lab.toDF("c", "up")
-        nxt = lab.join(near, "id").join(hop, "c", "left").select("id", F.least("c", "m", F.coalesce("up", "c")).alias("c2"), "c")
-        nxt = cut(nxt)
-        if nxt.where("c2 < c").isEmpty():
-            return lab.withColumnRenamed("c", "component")
-        lab = nxt.select("id", F.col("c2").alias("c"))
+        a = arcs.join(lab.toDF("i", "x"), "i").join(lab.toDF("j", "y"), "j").where("x <> y").select(F.col("x").alias("i"), F.col("y").alias("j")).distinct()
+        arcs = cut(a)
+        if arcs.isEmpty():
+            break
+        hook = arcs.groupBy(F.col("i").alias("c")).agg(F.least(F.min("j"), F.first("i")).alias("m"))
+        lab = _jump(cut(lab.join(hook, "c", "left").select("id", F.coalesce("m", "c").alias("c"))))
+    return _jump(lab).withColumnRenamed("c", "component")
+
+
+def _jump(lab: DataFrame) -> DataFrame:
+    """Labels followed to their ends, twice as far each time."""
+    while True:
+        up = lab.where("id <> c").toDF("c", "up")
+        nxt = cut(lab.join(up, "c", "left").select("id", F.coalesce("up", "c").alias("c"), F.col("up").isNotNull().alias("moved")))
+        if nxt.where("moved").isEmpty():
+            return lab
+        lab = nxt.select("id", "c")
 
 
 def salted(df: DataFrame) -> DataFrame:
@@ -263,14 +281,20 @@ def merged(comp: DataFrame, pairs: DataFrame, labels: DataFrame) -> DataFrame:
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept)."""
     s = cut(sets(docs, width, True))
-    reps = cut(s.where("cls is not null").groupBy("cls").agg(F.min_by("x", "doc_id").alias("sig"), F.min("doc_id").alias("id")))
-    pairs = cut(candidates(reps.select("id", "sig")))
+    reps = cut(s.where("cls is not null").groupBy("cls").agg(F.min_by("x", "doc_id").alias("sig"), F.min("doc_id").alias("id"), F.first("n_shingles").alias("n")))
+    pairs = cut(candidates(reps.select("id", "sig", "n"), percent))
     used = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
-    full = cut(sets(docs.join(used, "doc_id", "left_semi").dropDuplicates(["doc_id"]), width, False).select("doc_id", "x"))
-    comp = components(confirm(pairs, full, percent))
+    full = cut(sets(docs.join(used.hint("merge"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), width, False).select("doc_id", "x"))
+    # the closest pairs settle most groups; of the others only those between two groups are left to confirm
+    comp = cut(components(confirm(pairs.where("close").select("a", "b"), full, percent)))
+    a, b = comp.toDF("a", "x"), comp.toDF("b", "y")
+    rest = pairs.where("not close").join(a, "a", "left").join(b, "b", "left").where("coalesce(x, a) <> coalesce(y, b)").select("a", "b")
+    rest = cut(confirm(rest, full, percent))
+    ends = rest.select(F.col("a").alias("id")).union(rest.select("b")).distinct().join(comp, "id", "left").select("id", F.coalesce("component", "id").alias("c"))
+    comp = cut(merged(comp, rest, ends))
     more = cut(crowded(reps.select("id", "sig"), comp))
     if not more.isEmpty():
-        full = cut(sets(docs.join(more.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"]), width, False).select(F.col("doc_id").alias("id"), "x").join(more, "id"))
+        full = cut(sets(docs.join(more.select(F.col("id").alias("doc_id")).hint("merge"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), width, False).select(F.col("doc_id").alias("id"), "x").join(more, "id"))
         comp = merged(comp, cut(exact(full, percent)), more)
     cls = reps.join(comp, "id", "left").select("cls", F.coalesce("component", "id").alias("component"))
     out = s.select("doc_id", "n_shingles", "cls").join(cls, "cls", "left")
