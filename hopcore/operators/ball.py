@@ -25,21 +25,27 @@ def sizes(g: HopGraph, h: int, centres: DataFrame | None = None) -> DataFrame:
         "v", F.coalesce("size", F.lit(0)).cast("long").alias("size"))
 
 
-def sizes_approx(g: HopGraph, h: int, rsd: float = 0.05) -> DataFrame:
-    """Planning only: may undershoot, so never a start value."""
-    n = expand(g, h).groupBy("v").agg(F.approx_count_distinct("u", rsd).alias("size"))
-    return g.vertices.join(n, "v", "left").fillna(0, ["size"])
+def sizes_approx(g: HopGraph, h: int, lg: int = 12) -> DataFrame:
+    """(v, size) from sketches merged over the arcs h times, without any pair; the centre's own share is taken off.
+
+    Planning only: may undershoot, so never a start value."""
+    cur = g.vertices.groupBy("v").agg(F.hll_sketch_agg("v", F.lit(lg)).alias("s"))
+    for _ in range(h):
+        got = g.arcs.join(cur.toDF("dst", "s"), "dst").select(F.col("src").alias("v"), "s").union(cur)
+        cur = got.groupBy("v").agg(F.hll_union_agg("s").alias("s"))
+    return cur.select("v", (F.hll_sketch_estimate("s") - 1).alias("size"))
 
 
 def walk_bound(g: HopGraph, h: int) -> DataFrame:
-    """(v, ub): number of walks of length 1..h, an upper bound on the ball size at h*m cost."""
+    """(v, ub): number of walks of length 1..h, at most all other vertices: an upper bound on the ball size at h*m cost."""
     cur = g.vertices.withColumn("c", F.lit(1).cast("long"))
     total = g.vertices.withColumn("ub", F.lit(0).cast("long"))
     for _ in range(h):
         cur = (g.arcs.join(cur.withColumnRenamed("v", "dst"), "dst").groupBy(F.col("src").alias("v"))
                .agg(F.least(F.sum("c"), F.lit(1 << 40)).alias("c")))
         total = total.join(cur, "v", "left").select("v", (F.col("ub") + F.coalesce("c", F.lit(0))).alias("ub"))
-    return total
+    most = F.broadcast(g.vertices.agg((F.count("*") - 1).alias("most")))  # one row
+    return total.crossJoin(most).select("v", F.least("ub", "most").alias("ub"))
 
 
 def min_size(g: HopGraph, h: int) -> DataFrame:

@@ -1,19 +1,38 @@
-"""Queries over a finished decomposition, with the light applications."""
+"""Queries over a finished decomposition, checks and the light applications."""
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..graph import HopGraph, induce
-from . import ball, hindex, reach
+from ..runtime import cut
+from . import ball, hindex, local, maintain, reach, solver
 
 
 def subgraph(g: HopGraph, coreness: DataFrame, k: int) -> HopGraph:
     return induce(g, coreness.where(F.col("coreness") >= k).select("v"))
 
 
-def profile(coreness: DataFrame) -> DataFrame:
-    """(k, members): vertices of coreness >= k for each level met."""
-    run = F.sum("n").over(Window.orderBy(F.desc("k")))  # one row per level
-    return coreness.groupBy(F.col("coreness").alias("k")).agg(F.count("*").alias("n")).select("k", run.alias("members"))
+def profile(coreness: DataFrame, g: HopGraph | None = None) -> DataFrame:
+    """(k, members) for each level met: vertices of coreness >= k; with the graph also edges and density inside the core."""
+    run = lambda c: F.sum(c).over(Window.orderBy(F.desc("k")))  # noqa: E731  one row per level
+    n = coreness.groupBy(F.col("coreness").alias("k")).agg(F.count("*").alias("n"))
+    if g is None:
+        return n.select("k", run("n").alias("members"))
+    c = coreness.select("v", "coreness")
+    e = g.edges().join(c.toDF("src", "cs"), "src").join(c.toDF("dst", "cd"), "dst").groupBy(F.least("cs", "cd").alias("k")).agg(F.count("*").alias("m"))
+    out = n.join(e, "k", "left").select("k", run("n").alias("members"), run(F.coalesce("m", F.lit(0))).alias("edges"))
+    return out.withColumn("density", F.when(F.col("members") > 1, 2.0 * F.col("edges") / (F.col("members") * (F.col("members") - 1))).otherwise(F.lit(0.0)))
+
+
+def check_nested(coreness: DataFrame, cores: dict[int, DataFrame]) -> DataFrame:
+    """Vertices where given cores {k: members(v)} differ from the levels of the coreness, or a deeper core leaves a shallower one."""
+    bad, prev = coreness.where("false").select("v", F.lit(0).cast("long").alias("k")), None
+    for k in sorted(cores):
+        mine, level = cores[k].select("v"), coreness.where(F.col("coreness") >= k).select("v")
+        off = mine.exceptAll(level).union(level.exceptAll(mine))
+        if prev is not None:
+            off = off.union(mine.join(prev, "v", "left_anti"))
+        bad, prev = bad.union(off.select("v", F.lit(k).cast("long").alias("k"))), mine
+    return bad.distinct()
 
 
 def verify_local(g: HopGraph, coreness: DataFrame, h: int) -> DataFrame:
@@ -23,8 +42,37 @@ def verify_local(g: HopGraph, coreness: DataFrame, h: int) -> DataFrame:
     return coreness.join(x, "v", "left").where(F.coalesce("hidx", F.lit(0)) != F.col("coreness")).select("v", "coreness")
 
 
-def attainable(g: HopGraph, coreness: DataFrame, k: int, h: int) -> DataFrame:
-    return ball.expand(subgraph(g, coreness, k), h).select("v", "u")
+def verify_lemmas(g: HopGraph, h: int, n: int, sub: HopGraph | None = None, layer: DataFrame | None = None) -> DataFrame:
+    """(lemma, v) of violations over n rounds (none): estimates never grow and never fall below the least ball; reach never falls
+    below the least estimate; a subgraph's estimate never exceeds the graph's; an earlier layer never has the larger coreness."""
+    ests = [cut(solver.start(g, h))]
+    for _ in range(n):
+        ests.append(cut(solver.round(g, ests[-1], h)))
+    low = ests[0].agg(F.min("est").alias("low"))
+    name = lambda df, s: df.select(F.lit(s).alias("lemma"), "v")
+    bad = []
+    for a, b in zip(ests, ests[1:]):
+        bad.append(name(a.join(b.toDF("v", "nxt"), "v").where("nxt > est"), "monotone"))
+        bad.append(name(b.crossJoin(F.broadcast(low)).where("est < low"), "least ball"))
+        least = F.broadcast(a.agg(F.min("est").alias("low")))  # one row
+        bad.append(name(reach.compute(g, a, h).crossJoin(least).where("a < low"), "reach"))
+    if sub is not None:
+        for k, e in enumerate(ests):
+            bad.append(name(solver.estimate(sub, h, k).join(e.toDF("v", "whole"), "v").where("est > whole"), "subgraph"))
+    if layer is not None:
+        top = Window.orderBy("layer").rowsBetween(Window.unboundedPreceding, -1)  # one row per layer
+        per = layer.groupBy("layer").agg(F.min("coreness").alias("lo"), F.max("coreness").alias("hi")).withColumn("before", F.max("hi").over(top))
+        bad.append(name(layer.join(per.where("before > lo"), "layer"), "layers"))
+    out = bad[0]
+    for b in bad[1:]:
+        out = out.union(b)
+    return out.distinct()
+
+
+def attainable(g: HopGraph, coreness: DataFrame, k: int, h: int, pairs: DataFrame | None = None) -> DataFrame:
+    """(v, u) joined by a path of at most h hops inside the core at level k."""
+    found = ball.expand(subgraph(g, coreness, k), h).select("v", "u")
+    return found if pairs is None else found.join(pairs.select("v", "u"), ["v", "u"], "left_semi")
 
 
 def landmarks(coreness: DataFrame, sizes: DataFrame, top: int) -> DataFrame:
@@ -38,3 +86,42 @@ def club_candidates(coreness: DataFrame, size: int) -> DataFrame:
 def colour_bounds(coreness: DataFrame, loose: DataFrame) -> DataFrame:
     """Only ``safe`` bounds the colours that keep equal colours more than h apart."""
     return coreness.join(loose, "v").agg((F.max("est") + 1).alias("safe"), (F.max("coreness") + 1).alias("core_based"))
+
+
+def distance_colouring(g: HopGraph, h: int, most: int = local.TAIL_ROWS) -> DataFrame:
+    """(v, colour): greedy in reverse peel order of the graph that joins vertices within h hops; graphs of checked size."""
+    power = HopGraph(g.vertices, cut(ball.expand(g, h).select(F.col("v").alias("src"), F.col("u").alias("dst"))))
+    if not local.small(power, most):
+        raise ValueError(f"the greedy colouring takes at most {most} pairs within {h} hops")
+    return local.apply(power, lambda adj, _: local.colour(adj, 1, list(local.peel(adj, 1))[::-1]), "colour")
+
+
+def community(g: HopGraph, coreness: DataFrame, query: list[int]) -> DataFrame:
+    """(v, k): the component that holds all query vertices in the deepest core that still joins them."""
+    seeds = coreness.where(F.col("v").isin(query))
+    top = seeds.agg(F.min("coreness"), F.count("*")).first()
+    if top[1] < len(set(query)):
+        return coreness.where("false").select("v", F.col("coreness").alias("k"))
+    lo, hi, best = 0, top[0], None
+    one = seeds.where(F.col("v") == query[0])
+    while lo <= hi:  # components only shrink as k grows
+        k = (lo + hi + 1) // 2
+        part = maintain.component(subgraph(g, coreness, k).pinned(), one)
+        if part.where(F.col("v").isin(query)).count() == len(set(query)):
+            best, lo = part.select("v", F.lit(k).cast("long").alias("k")), k + 1
+        else:
+            hi = k - 1
+    return coreness.where("false").select("v", F.col("coreness").alias("k")) if best is None else best
+
+
+def compare_radius(g: HopGraph, radii: list[int]) -> DataFrame:
+    """(h, kmax, members, edges): the innermost core of each radius."""
+    out = None
+    for h in radii:
+        c = cut(solver.decompose(g, h).coreness)
+        k = c.agg(F.max("coreness")).first()[0] or 0
+        inner = subgraph(g, c, k)
+        row = inner.vertices.agg(F.count("*").alias("members")).crossJoin(F.broadcast(inner.edges().agg(F.count("*").alias("edges")))).select(
+            F.lit(h).cast("long").alias("h"), F.lit(k).cast("long").alias("kmax"), "members", "edges")
+        out = row if out is None else out.union(row)
+    return out

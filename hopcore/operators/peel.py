@@ -1,37 +1,62 @@
 """Peeling baselines and the layer hierarchy."""
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import HopGraph, induce
 from ..runtime import cut
-from . import ball, solver
+from . import ball, local, solver
+
+
+def _all(parts: list[DataFrame], none: DataFrame) -> DataFrame:
+    """Every level's rows were written once; they are only put together here."""
+    return reduce(DataFrame.union, parts) if parts else none
 
 
 def layers(g: HopGraph, h: int) -> DataFrame:
     """(v, layer, coreness): strip all vertices of least ball size; the running maximum is the coreness."""
-    g, out, level, k = g.pinned(), None, 0, 0
+    g, out, level, k = g.pinned(), [], 0, 0
     while True:
         size = cut(ball.sizes(g, h))
         low = size.agg(F.min("size")).first()[0]
         if low is None:
-            return out if out is not None else size.select("v", F.lit(0).alias("layer"), F.lit(0).alias("coreness"))
+            none = F.lit(0).cast("long")
+            return _all(out, size.select("v", none.alias("layer"), none.alias("coreness")))
         k = max(k, low)
-        gone = size.where(F.col("size") == low).select("v", F.lit(level).cast("long").alias("layer"), F.lit(k).cast("long").alias("coreness"))
-        out = cut(gone if out is None else out.union(gone))
+        out.append(size.where(F.col("size") == low).select("v", F.lit(level).cast("long").alias("layer"), F.lit(k).cast("long").alias("coreness")))
         g, level = induce(g, size.where(F.col("size") > low).select("v")).pinned(), level + 1
 
 
+def layer_bound(layer: DataFrame) -> DataFrame:
+    """One row: the number of layers, which bounds the rounds of any synchronous run."""
+    return layer.agg((F.coalesce(F.max("layer"), F.lit(-1)) + 1).alias("layer_bound"))
+
+
+def stable_rounds(g: HopGraph, h: int) -> DataFrame:
+    """(v, round): the first synchronous round after which the estimate of v no longer moves."""
+    g, kept = g.pinned(), []
+    first = cut(solver.start(g, h))
+    final, _ = solver.run(g, h, first, keep=kept)
+    hits = [e.join(final.withColumnRenamed("est", "end"), "v").where("est = end").select("v", F.lit(i).cast("long").alias("round")) for i, e in enumerate([first, *kept])]
+    return reduce(DataFrame.union, hits).groupBy("v").agg(F.min("round").alias("round"))
+
+
+def check_bound(g: HopGraph, h: int) -> DataFrame:
+    """Vertices that settle later than their layer allows (none if the bound holds)."""
+    return stable_rounds(g, h).join(layers(g, h), "v").where("round > layer").select("v", "round", "layer")
+
+
 def bulk(g: HopGraph, h: int, start_at: int = 0) -> DataFrame:
     """(v, coreness): removes everything of ball size <= k at once, then raises k."""
-    g, out, k = g.pinned(), None, start_at
+    g, out, k = g.pinned(), [], start_at
     while True:
         size = cut(ball.sizes(g, h))
         low = size.agg(F.min("size")).first()[0]
         if low is None:
-            return out if out is not None else size.select("v", F.lit(0).cast("long").alias("coreness"))
+            return _all(out, size.select("v", F.lit(0).cast("long").alias("coreness")))
         k = max(k, low)
-        gone = size.where(F.col("size") <= k).select("v", F.lit(k).cast("long").alias("coreness"))
-        out = cut(gone if out is None else out.union(gone))
+        out.append(size.where(F.col("size") <= k).select("v", F.lit(k).cast("long").alias("coreness")))
         g = induce(g, size.where(F.col("size") > k).select("v")).pinned()
 
 
@@ -46,29 +71,60 @@ def prune(g: HopGraph, h: int, k: int) -> HopGraph:
 
 
 def by_level(g: HopGraph, h: int) -> DataFrame:
-    g, k, out = g.pinned(), 0, g.vertices.withColumn("coreness", F.lit(0).cast("long"))
+    g, k, out = g.pinned(), 0, [g.vertices.select("v", F.lit(0).cast("long").alias("coreness"))]
     while not g.vertices.isEmpty():
-        k, out = k + 1, cut(out)
+        k += 1
         g = prune(g, h, k)
-        out = out.join(g.vertices.withColumn("in", F.lit(k).cast("long")), "v", "left").select("v", F.coalesce("in", "coreness").alias("coreness"))
-    return out
+        out.append(g.vertices.select("v", F.lit(k).cast("long").alias("coreness")))
+    return _all(out, g.vertices).groupBy("v").agg(F.max("coreness").alias("coreness"))
+
+
+def lower_bounds(g: HopGraph, h: int) -> DataFrame:
+    """(v, lb1, lb2): ball size at half the radius, and the greatest such size within the other half."""
+    if h == 1:
+        return g.vertices.select("v", F.lit(0).cast("long").alias("lb1"), F.lit(0).cast("long").alias("lb2"))
+    half = cut(ball.sizes(g, h // 2).withColumnRenamed("size", "lb1"))
+    near = ball.expand(g, -(-h // 2)).join(half.toDF("u", "x"), "u").groupBy("v").agg(F.max("x").alias("x"))
+    return half.join(near, "v", "left").select("v", "lb1", F.greatest("lb1", F.coalesce("x", F.lit(0))).alias("lb2"))
+
+
+def one_by_one(g: HopGraph, h: int, lower: bool = False, most: int = local.TAIL_ROWS) -> DataFrame:
+    """(v, coreness): the sequential peel, one least vertex after another, in one task; only for graphs of at most ``most`` arcs.
+
+    ``lower`` makes vertices wait at their lower bound before the first count."""
+    if not local.small(g, most):
+        raise ValueError(f"the sequential peel takes graphs of at most {most} arcs; use bulk or a solver")
+    return local.apply(g, lambda adj, _: local.peel(adj, h, lower), "coreness")
 
 
 def bounded(g: HopGraph, h: int, step: int = 4) -> DataFrame:
-    """Intervals of levels from the top of the upper bound down; each keeps vertices whose bound reaches it."""
+    """Intervals of levels from the top of the upper bound down; each keeps vertices whose bound reaches it.
+
+    A vertex whose lower bound is at least the level is not counted at it: it cannot fall below."""
     g = g.pinned()
-    ub, _ = solver.loose(g, h)
+    ub = cut(solver.loose(g, h)[0])
+    lb = cut(lower_bounds(g, h).select("v", "lb2"))
     top = ub.agg(F.max("est")).first()[0] or 0
-    out = ub.select("v", F.lit(0).cast("long").alias("coreness"))
+    out = [ub.select("v", F.lit(0).cast("long").alias("coreness"))]
     hi = top
     while hi > 0:
         lo = max(1, hi - step + 1)
         sub = induce(g, ub.where(F.col("est") >= lo).select("v"))
         for k in range(lo, hi + 1):
-            sub = prune(sub, h, k)
+            sub = _prune_unsafe(sub, h, k, lb)
             if sub.vertices.isEmpty():
                 break
-            out = cut(out.join(sub.vertices.withColumn("in", F.lit(k).cast("long")), "v", "left").select(
-                "v", F.greatest("coreness", F.coalesce("in", F.lit(0))).alias("coreness")))
+            out.append(sub.vertices.select("v", F.lit(k).cast("long").alias("coreness")))
         hi = lo - 1
-    return out
+    return _all(out, g.vertices).groupBy("v").agg(F.max("coreness").alias("coreness"))
+
+
+def _prune_unsafe(g: HopGraph, h: int, k: int, lb: DataFrame) -> HopGraph:
+    """As prune, but vertices whose lower bound in the whole graph reaches k are never counted: they stay at level k."""
+    g = g.pinned()
+    while True:
+        open_ = g.vertices.join(lb.where(F.col("lb2") < k), "v", "left_semi")
+        low = cut(ball.sizes(g, h, open_).where(F.col("size") < k).select("v"))
+        if low.isEmpty():
+            return g
+        g = induce(g, g.vertices.join(low, "v", "left_anti")).pinned()

@@ -17,3 +17,17 @@ def compute(g: HopGraph, est: DataFrame, h: int, centres: DataFrame | None = Non
                .select("v", "u", F.least("a", "e").alias("a")))
         cur = cur.union(nxt).groupBy("v", "u").agg(F.max("a").alias("a"))
     return cur
+
+
+def compute_sym(g: HopGraph, est: DataFrame, h: int) -> DataFrame:
+    """As compute, from the least estimate strictly between the two ends: that is the same both ways, so only v < u is walked on."""
+    top = 1 << 40  # nothing lies between neighbours
+    e = est.select("v", "est")
+    cur = g.arcs.select(F.col("src").alias("v"), F.col("dst").alias("u"), F.lit(top).alias("b"))
+    best, via = cur.where("v < u"), g.arcs.join(e.toDF("src", "mid"), "src").select(F.col("src").alias("w"), F.col("dst").alias("u"), "mid")
+    for d in range(h - 1):
+        cur = cur.withColumnRenamed("u", "w").join(via, "w").where("u <> v").groupBy("v", "u").agg(F.max(F.least("b", "mid")).alias("b"))
+        best = best.union(cur.where("v < u"))
+    half = best.groupBy("v", "u").agg(F.max("b").alias("b"))
+    both = half.union(half.select("u", "v", "b"))
+    return both.join(e.toDF("u", "est"), "u").select("v", "u", F.least("b", "est").alias("a"))

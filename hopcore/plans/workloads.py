@@ -15,27 +15,111 @@ def order_part(spark, d) -> DataFrame:
     return spark.read.parquet(f"{d}/lineitem.parquet").select((F.col("l_orderkey") * 2).alias("src"), (F.col("l_partkey") * 2 + 1).alias("dst")).distinct()
 
 
+def consecutive(df: DataFrame, value: str, order: list[str], slice_, group: str | None = None) -> DataFrame:
+    """(src, dst): each row's value and the next one's, by ``order``, in each group or over all rows.
+
+    Rows are dealt by slices of the order (slice_: a column that grows with it), so no task holds a whole group; only the first and
+    last row of each slice meet in a second window."""
+    keys = ["grp", "slice"]
+    d = df.select((F.lit(0) if group is None else F.col(group)).alias("grp"), slice_.alias("slice"), F.col(value).alias("x"), *order)
+    inside = d.select(F.lag("x").over(Window.partitionBy(*keys).orderBy(*order)).alias("src"), F.col("x").alias("dst"))
+    ends = d.groupBy(*keys).agg(F.min_by("x", F.struct(*order)).alias("first"), F.max_by("x", F.struct(*order)).alias("last"))
+    border = ends.select(F.lag("last").over(Window.partitionBy("grp").orderBy("slice")).alias("src"), F.col("first").alias("dst"))
+    return inside.union(border).where("src is not null and dst is not null")
+
+
 def order_chain(spark, d) -> DataFrame:
-    o = spark.read.parquet(f"{d}/orders.parquet")
-    nxt = lambda by: o.select(F.col("o_orderkey").alias("src"), F.lead("o_orderkey").over(Window.partitionBy(by).orderBy("o_orderdate", "o_orderkey")).alias("dst"))
-    return nxt("o_custkey").union(nxt("o_orderpriority")).where("dst is not null")
+    o = spark.read.parquet(f"{d}/orders.parquet").select("o_orderkey", "o_custkey", "o_orderpriority", "o_orderdate")
+    by, day, year = ["o_orderdate", "o_orderkey"], F.date_trunc("day", F.col("o_orderdate")), F.date_trunc("year", F.col("o_orderdate"))
+    return consecutive(o, "o_orderkey", by, year, "o_custkey").union(consecutive(o, "o_orderkey", by, day, "o_orderpriority"))
 
 
 def user_contact(spark, d, least: int = 3) -> DataFrame:
     e = spark.read.parquet(f"{d}/events.parquet").select("ts", "event_id", "user_id")
-    p = e.withColumn("prev", F.lag("user_id").over(Window.orderBy("ts", "event_id"))).where("prev is not null and prev <> user_id")
-    return p.groupBy(F.least("prev", "user_id").alias("src"), F.greatest("prev", "user_id").alias("dst")).agg(F.count("*").alias("n")).where(F.col("n") >= least).select("src", "dst")
+    p = consecutive(e, "user_id", ["ts", "event_id"], F.date_trunc("hour", F.col("ts"))).where("src <> dst")
+    return p.groupBy(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).agg(F.count("*").alias("n")).where(F.col("n") >= least).select("src", "dst")
+
+
+def contact_within(spark, d, seconds: int = 60, event: str = "purchase") -> DataFrame:
+    """Users with events of a kind at most so many seconds apart: a range join over neighbouring time buckets."""
+    e = spark.read.parquet(f"{d}/events.parquet").where(F.col("event_type") == event).select(F.col("user_id").alias("u"), F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
+    e, wide = e.withColumn("b", F.floor(F.col("t") / (seconds * 1_000_000))), seconds * 1_000_000
+    a = e.select(F.col("u").alias("src"), F.col("t").alias("s"), F.explode(F.array("b", F.col("b") + 1)).alias("b"))
+    b = e.select(F.col("u").alias("dst"), F.col("t").alias("e"), "b")
+    near = a.join(b, "b").where((F.abs(F.col("e") - F.col("s")) <= wide) & (F.col("src") != F.col("dst")))
+    return near.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
+
 
+def doc_line(spark, d, least: int = 2, most: int | None = 50) -> DataFrame:
+    """Pairs of documents that share a line held by ``least`` to ``most`` documents.
 
-def doc_line(spark, d) -> DataFrame:
+    The bound is part of this graph's definition: a line in n documents gives n * (n - 1) / 2 pairs. doc_line_hub has no such bound."""
     doc = spark.read.parquet(f"{d}/documents.parquet")
     l = doc.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).where("length(line) >= 20").distinct()  # noqa: E741
-    few = l.groupBy("line").agg(F.count("*").alias("n")).where("n between 2 and 50").select("line")
-    l = l.join(few, "line", "left_semi")  # noqa: E741
+    few = l.groupBy("line").agg(F.count("*").alias("n")).where(F.col("n") >= least)
+    few = few if most is None else few.where(F.col("n") <= most)
+    l = l.join(few.select("line"), "line", "left_semi")  # noqa: E741
     side = lambda c: l.select("line", F.col("doc_id").alias(c))
     return side("src").join(side("dst"), "line").where("src < dst").select("src", "dst").distinct()
 
 
+def key_of(text):
+    """A stable 60-bit number of a string key."""
+    return F.conv(F.substring(F.md5(text), 1, 15), 16, 10).cast("long")
+
+
+def page_link(spark, d) -> DataFrame:
+    """Pages (even) and the hrefs they hold (odd)."""
+    p = spark.read.parquet(f"{d}/pages.parquet").select((F.col("page_id") * 2).alias("src"), F.explode(F.regexp_extract_all("html", F.lit('href="([^"]+)"'))).alias("href"))
+    return p.select("src", (key_of("href") * 2 + 1).alias("dst")).distinct()
+
+
+def knn(spark, d, k: int = 5) -> DataFrame:
+    """Each vector with its k nearest by cosine, ties to the smaller id. All pairs are compared: for small tables only."""
+    e = spark.read.parquet(f"{d}/embeddings.parquet").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda s, p: s + p)
+    e = e.withColumn("n", F.sqrt(dot(F.col("x"), F.col("x"))))
+    a, b = e.toDF("src", "x", "n"), F.broadcast(e.toDF("dst", "y", "m"))
+    near = a.crossJoin(b).where("src <> dst").withColumn("c", dot(F.col("x"), F.col("y")) / (F.col("n") * F.col("m")))
+    rank = F.row_number().over(Window.partitionBy("src").orderBy(F.desc("c"), "dst"))
+    return near.withColumn("r", rank).where(F.col("r") <= k).select("src", "dst")
+
+
+def nation_trade(spark, d, least: float = 400.0) -> DataFrame:
+    """Nations (even: of customers, odd: of suppliers) that trade at least so much quantity."""
+    t = lambda n: spark.read.parquet(f"{d}/{n}.parquet")
+    x = (t("lineitem").select("l_orderkey", "l_suppkey", "l_quantity").join(t("orders").select("o_orderkey", "o_custkey"), F.expr("l_orderkey = o_orderkey"))
+         .join(t("customer").select("c_custkey", "c_nationkey"), F.expr("o_custkey = c_custkey")).join(t("supplier").select("s_suppkey", "s_nationkey"), F.expr("l_suppkey = s_suppkey")))
+    x = x.groupBy((F.col("c_nationkey").cast("long") * 2).alias("src"), (F.col("s_nationkey").cast("long") * 2 + 1).alias("dst")).agg(F.sum("l_quantity").alias("q"))
+    return x.where(F.col("q") >= least).select("src", "dst")
+
+
+def conv_turn(spark, d) -> DataFrame:
+    """Consecutive turns of a conversation: a graph of paths."""
+    c = spark.read.parquet(f"{d}/conversations.parquet").select("conv_id", "turn", (F.col("conv_id") * 1000 + F.col("turn")).alias("x")).where("x is not null").distinct()
+    w = Window.partitionBy("conv_id").orderBy("turn")
+    return c.select(F.lag("x").over(w).alias("src"), F.col("x").alias("dst")).where("src is not null")
+
+
+def eval_overlap(spark, d) -> DataFrame:
+    """Documents (even) and benchmark items (odd) that share a line of at least 20 characters."""
+    line = lambda n, i: spark.read.parquet(f"{d}/{n}.parquet").select(F.col(i).alias("i"), F.explode(F.split("text", "\n")).alias("line")).where("length(line) >= 20").distinct()
+    a, b = line("documents", "doc_id"), line("benchmark", "item_id").withColumnRenamed("i", "j")
+    return a.join(b, "line").select((F.col("i") * 2).alias("src"), (F.col("j") * 2 + 1).alias("dst")).distinct()
+
+
+def supp_part(spark, d) -> DataFrame:
+    return spark.read.parquet(f"{d}/lineitem.parquet").select((F.col("l_suppkey") * 2).alias("src"), (F.col("l_partkey") * 2 + 1).alias("dst")).distinct()
+
+
+def fraction(g: HopGraph, percent: int) -> HopGraph:
+    """The subgraph on a repeatable share of the vertices."""
+    from ..graph import induce
+
+    h = F.conv(F.substring(F.md5(F.col("v").cast("string")), 1, 8), 16, 10).cast("long") % 100
+    return induce(g, g.vertices.where(h < percent))
+
+
 def doc_line_hub(spark, d) -> DataFrame:
     """Documents (even) and the lines of 20 characters or more that two or more of them hold (odd), however frequent; no pairs.
 
@@ -66,7 +150,25 @@ EDGE_SQL["doc_line_hub"] = """WITH l AS (SELECT DISTINCT doc_id * 2 AS d, CAST('
  SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 20),
  e AS (SELECT d, n FROM l WHERE n IN (SELECT n FROM l GROUP BY n HAVING count(*) >= 2))
  SELECT least(d, n) AS src, greatest(d, n) AS dst FROM e"""
-BUILDERS = {"co_part": co_part, "order_part": order_part, "order_chain": order_chain, "user_contact": user_contact, "doc_line": doc_line, "doc_line_hub": doc_line_hub}
+EDGE_SQL |= {
+    "page_link": """WITH x AS (SELECT DISTINCT page_id * 2 AS a, CAST('0x' || substr(md5(href), 1, 15) AS BIGINT) * 2 + 1 AS b FROM (
+ SELECT page_id, unnest(regexp_extract_all(html, 'href="([^"]+)"', 1)) AS href FROM pages)) SELECT least(a, b) AS src, greatest(a, b) AS dst FROM x""",
+    "knn": """WITH x AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings),
+ y AS (SELECT a.vec_id AS s, b.vec_id AS t, row_number() OVER (PARTITION BY a.vec_id ORDER BY list_cosine_similarity(a.e, b.e) DESC, b.vec_id) AS r
+  FROM x a JOIN x b ON a.vec_id <> b.vec_id) SELECT DISTINCT least(s, t) AS src, greatest(s, t) AS dst FROM y WHERE r <= 5""",
+    "nation_trade": """WITH x AS (SELECT CAST(c_nationkey AS BIGINT) * 2 AS a, CAST(s_nationkey AS BIGINT) * 2 + 1 AS b FROM lineitem JOIN orders ON l_orderkey = o_orderkey
+ JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY 1, 2 HAVING sum(l_quantity) >= 400) SELECT least(a, b) AS src, greatest(a, b) AS dst FROM x""",
+    "conv_turn": """WITH c AS (SELECT DISTINCT conv_id, turn, conv_id * 1000 + turn AS x FROM conversations WHERE turn IS NOT NULL AND conv_id IS NOT NULL),
+ p AS (SELECT lag(x) OVER (PARTITION BY conv_id ORDER BY turn) AS a, x AS b FROM c) SELECT DISTINCT least(a, b) AS src, greatest(a, b) AS dst FROM p WHERE a IS NOT NULL AND a <> b""",
+    "eval_overlap": """WITH a AS (SELECT DISTINCT i, line FROM (SELECT doc_id AS i, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 20),
+ b AS (SELECT DISTINCT i, line FROM (SELECT item_id AS i, unnest(string_split(text, chr(10))) AS line FROM benchmark) WHERE length(line) >= 20)
+ SELECT DISTINCT least(a.i * 2, b.i * 2 + 1) AS src, greatest(a.i * 2, b.i * 2 + 1) AS dst FROM a JOIN b USING (line)""",
+    "supp_part": "SELECT DISTINCT least(l_suppkey * 2, l_partkey * 2 + 1) AS src, greatest(l_suppkey * 2, l_partkey * 2 + 1) AS dst FROM lineitem",
+    "contact_within": """SELECT DISTINCT least(a.user_id, b.user_id) AS src, greatest(a.user_id, b.user_id) AS dst FROM events a JOIN events b
+ ON a.event_type = 'purchase' AND b.event_type = 'purchase' AND a.user_id <> b.user_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 60000000""",
+}
+BUILDERS = {f.__name__: f for f in (co_part, order_part, order_chain, user_contact, doc_line, doc_line_hub, page_link, knn, nation_trade, conv_turn, eval_overlap,
+                                    supp_part, contact_within)}
 
 
 def load(spark: SparkSession, d: str, name: str) -> HopGraph:

@@ -1,4 +1,5 @@
 """Lineage cuts that survive lost executors."""
+import os
 import tempfile
 import uuid
 
@@ -6,11 +7,18 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """A fresh folder below spark.checkpoint.dir (own one only where unset), seen by driver and executors."""
+    """A fresh folder below spark.checkpoint.dir, seen by driver and executors.
+
+    Where it is unset, a temporary folder serves sessions whose executors are on this machine; a cluster must name one."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if base is None:
         named = spark.sparkContext._jsc.sc().getCheckpointDir()
-        base = named.get() if named.isDefined() else tempfile.mkdtemp(prefix="hopcore-shared-")
+        if named.isDefined():
+            base = named.get()
+        elif spark.sparkContext.master.startswith("local"):
+            base = os.path.join(tempfile.gettempdir(), "hopcore-shared")
+        else:
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
@@ -18,4 +26,15 @@ def cut(df: DataFrame) -> DataFrame:
     """Writes a table in the shared folder and reads it: computed once, with sizes known to the planner."""
     path = shared_folder(df.sparkSession)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._hopcore_path = path
+    return out
+
+
+def drop(df: DataFrame) -> None:
+    """Deletes the files of a table that cut() wrote and that nothing reads any more; other frames are left alone."""
+    path = getattr(df, "_hopcore_path", None)
+    if path:
+        jvm, spark = df.sparkSession._jvm, df.sparkSession
+        p = jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(p, True)

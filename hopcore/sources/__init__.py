@@ -1 +1 @@
-"""hopcore subpackage."""
+"""Sources and sinks beside Parquet."""

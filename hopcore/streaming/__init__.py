@@ -1 +1 @@
-"""hopcore subpackage."""
+"""Streaming windows and maintenance."""
