@@ -109,6 +109,22 @@ def peel(adj: dict, h: int, lower: bool = False) -> dict[int, int]:
     return out
 
 
+def strip(adj: dict, h: int) -> dict[int, int]:
+    """Layer and coreness of each vertex, as layer * 2^32 + coreness: all vertices of least ball size go at once."""
+    alive, out, level, k = set(adj), {}, 0, 0
+    size = {v: len(within(adj, v, h)) for v in adj}
+    while alive:
+        low = min(size[v] for v in alive)
+        k = max(k, low)
+        gone = {v for v in alive if size[v] == low}
+        near = set().union(*(within(adj, v, h, alive) for v in gone)) - gone
+        alive -= gone
+        out.update((v, level << 32 | k) for v in gone)
+        size.update((v, len(within(adj, v, h, alive))) for v in near)
+        level += 1
+    return out
+
+
 def colour(adj: dict, h: int, order: list[int]) -> dict[int, int]:
     """Greedy colours in the given order; equal colours lie more than h apart."""
     out: dict[int, int] = {}

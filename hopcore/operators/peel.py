@@ -14,9 +14,14 @@ def _all(parts: list[DataFrame], none: DataFrame) -> DataFrame:
     return reduce(DataFrame.union, parts) if parts else none
 
 
-def layers(g: HopGraph, h: int) -> DataFrame:
-    """(v, layer, coreness): strip all vertices of least ball size; the running maximum is the coreness."""
+def layers(g: HopGraph, h: int, tail_rows: int = local.TAIL_ROWS) -> DataFrame:
+    """(v, layer, coreness): strip all vertices of least ball size; the running maximum is the coreness.
+
+    Graphs of at most tail_rows arcs are stripped in one task."""
     g, out, level, k = g.pinned(), [], 0, 0
+    if tail_rows and local.small(g, tail_rows):
+        x = cut(local.apply(g, lambda adj, _: local.strip(adj, h), "x"))
+        return x.select("v", F.shiftright("x", 32).alias("layer"), F.col("x").bitwiseAND(F.lit((1 << 32) - 1)).alias("coreness"))
     while True:
         size = cut(ball.sizes(g, h))
         low = size.agg(F.min("size")).first()[0]

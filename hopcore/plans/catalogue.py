@@ -77,7 +77,7 @@ DF = {
     "q_math": lambda s, d: orders(s, d).select("o_orderkey", F.pmod("o_orderkey", F.lit(7)).alias("m"), F.greatest("o_orderkey", "o_custkey").alias("g"), F.floor(F.col("o_totalprice") / 1000).alias("f")),
     "q_array": lambda s, d: docs(s, d).select("doc_id", F.size(F.filter(F.split("text", " "), lambda w: F.length(w) > 3)).cast("long").alias("n")),
     "q_json": lambda s, d: ev(s, d).groupBy(F.get_json_object("props", "$.k").alias("k")).agg(F.count("*").alias("n")),
-    "q_pivot": lambda s, d: ev(s, d).groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count("*")).select("user_id", F.coalesce("click", F.lit(0)).alias("click"), F.coalesce("view", F.lit(0)).alias("view")),
+    "q_pivot": lambda s, d: ev(s, d).groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count("event_id")).select("user_id", F.coalesce("click", F.lit(0)).alias("click"), F.coalesce("view", F.lit(0)).alias("view")),
     "q_sample": lambda s, d: W.fraction(W.load(s, d, "order_part"), 20).vertices,
     "q_types": lambda s, d: items(s, d).groupBy("l_returnflag").agg(F.sum(F.col("l_extendedprice").cast("decimal(18,2)")).cast("double").alias("s")),
     "q_range": lambda s, d: W.contact_within(s, d, 30).select("src", "dst"),
@@ -112,7 +112,7 @@ SQL = {
     "q_str": "SELECT p_partkey, length(p_name) AS n, md5(p_name) AS m, concat_ws('-', p_brand, p_type) AS c FROM part",
     "q_date": "SELECT strftime(date_trunc('month', o_orderdate), '%Y-%m') AS m, count(*) AS n FROM orders GROUP BY 1",
     "q_math": "SELECT o_orderkey, o_orderkey % 7 AS m, greatest(o_orderkey, o_custkey) AS g, CAST(floor(o_totalprice / 1000) AS BIGINT) AS f FROM orders",
-    "q_array": "SELECT doc_id, len(list_filter(string_split(text, ' '), w -> length(w) > 3)) AS n FROM documents",
+    "q_array": "SELECT doc_id, len(list_filter(string_split(text, ' '), lambda w: length(w) > 3)) AS n FROM documents",
     "q_json": "SELECT json_extract_string(props, '$.k') AS k, count(*) AS n FROM events GROUP BY 1",
     "q_pivot": "SELECT user_id, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view FROM events GROUP BY 1",
     "q_sample": f"WITH e AS ({W.EDGE_SQL['order_part']}) SELECT v FROM (SELECT src AS v FROM e UNION SELECT dst FROM e) WHERE CAST('0x' || substr(md5(CAST(v AS VARCHAR)), 1, 8) AS BIGINT) % 100 < 20",

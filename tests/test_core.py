@@ -1,4 +1,6 @@
 """Fixtures with known answers, and all registered SQL against Spark on the smallest tables."""
+import random
+
 import duckdb
 import pytest
 
@@ -29,7 +31,9 @@ def test_baselines_and_layers(spark):
     assert values(ball.sizes(g, 2), "size") == [4, 6, 6, 4, 5, 6, 5]
     for f in (peel.bulk, peel.bounded, peel.by_level):
         assert values(f(g, 2)) == [4] * 7
-    assert values(peel.layers(g, 2), "layer") == [0, 1, 1, 0, 1, 1, 1]
+    for tail in (0, 1000):
+        assert values(peel.layers(g, 2, tail), "layer") == [0, 1, 1, 0, 1, 1, 1]
+    assert values(peel.one_by_one(g, 2)) == values(peel.one_by_one(g, 2, True)) == [4] * 7
     assert solver.decompose(g, 2, "sync").rounds == 2
     assert core.verify_local(g, peel.bulk(g, 2), 2).isEmpty()
 
@@ -58,21 +62,108 @@ def test_cleaning_and_empty(spark):
     assert solver.decompose(e, 2).coreness.isEmpty()
 
 
-def test_sql(spark):
+FAST = ["edges_nation_trade", "edges_conv_turn", "edges_user_contact", "degree_page_link", "ball_user_contact_h2", "reach_user_contact_h2", "reach_sym_page_link_h3",
+        "est_n2_user_contact_h2", "loose_n2_user_contact_h2", "dec_full_page_link_h3", "hindex_udaf", "q_rollup", "q_win_frame", "q_udtf", "stream_contact_session"]
+
+
+@pytest.mark.parametrize("name", FAST)
+def test_sql(spark, name):
+    """The driver compares all registered SQL; these are a quick part of it on the smallest tables."""
     con = duckdb.connect()
-    for t in ("lineitem", "orders", "events", "documents"):
+    for t in ("lineitem", "orders", "events", "documents", "pages", "customer", "supplier", "conversations"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{DATA}/{t}.parquet'")
-    queries = Q.queries()
-    wrong = []
-    for name, sql in Q.oracle_sql().items():
-        if name.startswith(("ball_co_part", "reach_co_part", "dec_full_co_part", "est_n2_co_part")):
-            continue  # near-complete at this size; the larger tables carry them
-        want = con.execute(sql).to_arrow_table()
-        got = queries[name](spark, DATA)
-        cols = sorted(got.columns)
-        if cols != sorted(want.column_names) or sorted(map(tuple, got.select(cols).collect())) != sorted(zip(*[want[c].to_pylist() for c in cols])):
-            wrong.append(name)
-    assert not wrong
+    want = con.execute(Q.oracle_sql()[name])
+    at = [x[0] for x in want.description]
+    got = Q.queries()[name](spark, DATA)
+    cols = sorted(got.columns)
+    assert cols == sorted(at)
+    assert sorted(map(tuple, got.select(cols).collect()), key=repr) == sorted((tuple(r[at.index(c)] for c in cols) for r in want.fetchall()), key=repr)
+
+
+def balls_inside(adj, v, h, alive):
+    seen, edge = {v}, {v}
+    for _ in range(h):
+        edge = {u for w in edge for u in adj[w] if u in alive} - seen
+        seen |= edge
+    return seen - {v}
+
+
+def by_definition(adj, h):
+    """Coreness by pruning each level on its own."""
+    out, k, alive = dict.fromkeys(adj, 0), 1, set(adj)
+    while alive:
+        while low := {v for v in alive if len(balls_inside(adj, v, h, alive)) < k}:
+            alive -= low
+        out.update(dict.fromkeys(alive, k))
+        k += 1
+    return out
+
+
+def random_graph(r):
+    n = r.randint(2, 14)
+    adj = {v: set() for v in range(n)}
+    for _ in range(r.randint(1, 2 * n)):
+        a, b = r.sample(range(n), 2)
+        adj[a].add(b)
+        adj[b].add(a)
+    return adj
+
+
+@pytest.mark.parametrize("h", [1, 2, 3, 4])
+def test_kernel_against_definition(h):
+    """Random graphs: settling from any order, both peels and the layers give the coreness of the definition."""
+    from hopcore.operators import local
+
+    r = random.Random(h)
+    for _ in range(150):
+        adj = random_graph(r)
+        want = by_definition(adj, h)
+        est = {v: len(balls_inside(adj, v, h, set(adj))) for v in adj}
+        local.settle(adj, est, h, r.sample(sorted(adj), len(adj)))
+        assert est == want
+        assert local.peel(adj, h) == local.peel(adj, h, True) == want
+        assert {v: x & 0xFFFFFFFF for v, x in local.strip(adj, h).items()} == want
+
+
+@pytest.mark.parametrize("method", ["full", "quiet", "shortcut", "sweep", "walk"])
+def test_jobs_against_definition(spark, method):
+    """The distributed rounds, without the one-task finish, on a union of random graphs; no pass over all vertices certifies them."""
+    r, edges, want, at = random.Random(9), [], {}, 0
+    for _ in range(40):
+        adj = random_graph(r)
+        edges += [(a + at, b + at) for a in adj for b in adj[a] if a < b]
+        want |= {v + at: c for v, c in by_definition(adj, 2).items() if adj[v]}
+        at += 100
+    g = graph(spark, edges)
+    opts = {"tail_rows": 0} if method == "full" else {}
+    assert {x["v"]: x["coreness"] for x in solver.decompose(g, 2, method, **opts).coreness.collect()} == want
+
+
+@pytest.mark.parametrize("edges,h,want", [
+    ([(0, 3), (0, 5), (1, 2), (1, 3), (2, 3), (2, 4), (2, 6), (3, 6), (4, 5)], 2, [4] * 7),
+    ([(i, (i + 1) % 8) for i in range(8)], 3, [6] * 8),
+    ([(4 * i + j, 4 * i + j + d) for i in range(4) for j in range(4) for d in (1, 4) if (d == 4 and i < 3) or (d == 1 and j < 3)], 2, [5] * 16),
+])
+def test_fixtures(spark, edges, h, want):
+    g = graph(spark, edges)
+    assert values(solver.decompose(g, h).coreness) == want
+    assert core.verify_local(g, solver.decompose(g, h).coreness, h).isEmpty()
+
+
+def test_loose_limit_lies_above(spark):
+    g = graph(spark, [(0, 3), (0, 5), (1, 2), (1, 3), (2, 3), (2, 4), (2, 6), (3, 6), (4, 5)])
+    assert values(solver.loose(g, 2)[0], "est") == values(solver.power_core(g, 2), "est") == [5, 5, 5, 5, 5, 4, 5]
+
+
+def test_more_updates(spark):
+    """A cycle that loses an edge drops by two; a batch that cancels itself changes nothing; absent deletes are rejected."""
+    cycle = graph(spark, [(0, 1), (1, 2), (2, 3), (3, 4), (0, 4)])
+    c = solver.decompose(cycle, 2).coreness
+    e = spark.createDataFrame([(0, 4)], "src long, dst long")
+    for opts in ({}, {"start": "frontier"}, {"tail_rows": 0}, {"start": "frontier", "tail_rows": 0}):
+        assert values(maintain.delete(cycle, 2, c, e, **opts)) == [2] * 5
+    assert values(maintain.batch(cycle, 2, c, e, e)[1]) == [4] * 5
+    assert values(maintain.delete(cycle, 2, c, spark.createDataFrame([(0, 2)], "src long, dst long"))) == [4] * 5
 
 
 def test_frequent_line_connects_its_documents(spark, tmp_path):
