@@ -1,7 +1,7 @@
 """Pivotal dependent rounding of fractional copy counts, folded in bounded blocks up a reduction tree.
 
 Each pair of fractional documents trades word mass until one is integral; the trade keeps the pair's
-words, so a source ends within one document of its target. Null text has size 0 and takes 0; a null
+words, and the last residuals of a source are settled longest first, so it ends within half a short document of its target. Null text has size 0 and takes 0; a null
 source is a source of its own, last in order; repeated ids share one decision; an empty table gives no rows.
 """
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from .common import cut, unit, words
 
 BLOCK = 48
+TOP = 16  # residual documents of a source that are settled together
 
 
 def targets(per_source: DataFrame, weights=(5, 2, 1), share: float = 1.5, cap: float = 2.0, rounds: int = 64) -> DataFrame:
@@ -55,18 +56,34 @@ def _fold(units):
     return F.aggregate(units, empty, step)
 
 
+def _settle(units):
+    """Longest first: a document is taken if the words still due are at least half its own; returns [(id, take)]."""
+    due = F.aggregate(units, F.lit(0.0), lambda a, u: a + u["s"] * u["p"])
+    start = F.struct(due.alias("due"), F.expr("cast(array() as array<struct<id:bigint,take:int>>)").alias("done"))
+
+    def step(acc, u):
+        take = F.when(acc["due"] >= u["s"] / 2, 1).otherwise(0)
+        return F.struct((acc["due"] - take * u["s"]).alias("due"), F.concat(acc["done"], F.array(F.struct(u["id"].alias("id"), take.alias("take")))).alias("done"))
+
+    return F.aggregate(F.reverse(units), start, step)["done"]
+
+
 def pivotal(units: DataFrame) -> DataFrame:
-    """units(grp, id, s, p) with 0<p<1 and s>0 -> (id, take 0/1). Each level shrinks rows about BLOCK-fold."""
+    """units(grp, id, s, p) with 0<p<1 and s>0 -> (id, take 0/1). Each level shrinks rows up to BLOCK-fold.
+
+    Blocks are kept small enough that some residuals of different lengths are left at the top; these are settled longest
+    first, so that what a source is off by is about half its shortest residual document."""
     done, level = None, 0
     while True:
         units = cut(units)
         n = units.groupBy("grp").agg(F.count("*").alias("n"))
         most = n.agg(F.max("n")).first()[0] or 0
-        if most <= 1:
-            last = units.select("id", (unit("id", F.lit("last")) < F.col("p")).cast("int").alias("take"))
+        if level and most <= BLOCK or not most:
+            top = units.groupBy("grp").agg(F.sort_array(F.collect_list(F.struct("s", "id", "p"))).alias("u"))  # at most BLOCK a source
+            last = top.select(F.explode(_settle(F.col("u"))).alias("d")).select("d.id", "d.take")
             return last if done is None else done.union(last)
         b = units.join(F.broadcast(n.withColumnRenamed("grp", "g")), F.col("grp").eqNullSafe(F.col("g"))).select(  # one row per source
-            "grp", "id", "s", "p", F.pmod(F.xxhash64("id", F.lit(level)), F.ceil(F.col("n") / BLOCK)).alias("blk"))
+            "grp", "id", "s", "p", F.pmod(F.xxhash64("id", F.lit(level)), F.greatest(F.ceil(F.col("n") / BLOCK), F.least(F.ceil(F.col("n") / 4), F.lit(TOP)))).alias("blk"))
         folded = cut(b.groupBy("grp", "blk").agg(F.sort_array(F.collect_list(F.struct("id", "s", "p"))).alias("u"))
                      .select("grp", _fold(F.col("u")).alias("f")))
         fixed = folded.select(F.explode("f.done").alias("d")).select("d.id", "d.take")
@@ -93,8 +110,9 @@ def mix(docs: DataFrame, weights=(5, 2, 1), share: float = 1.5, cap: float = 2.0
 
 def stage_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows of documents, each as often as the mix takes it."""
-    copies = mix(docs).select("doc_id", "copies").groupBy("doc_id").agg(F.max("copies").alias("copies"))
-    return docs.join(copies, "doc_id").withColumn("_k", F.explode(F.sequence(F.lit(0), F.col("copies")))).where("_k > 0").select(docs.columns)
+    copies = mix(docs).groupBy("doc_id").agg(F.max("copies").alias("__hopcore_n"))
+    out = docs.join(copies, "doc_id").withColumn("__hopcore_copy", F.explode(F.sequence(F.lit(0), F.col("__hopcore_n"))))
+    return out.where("__hopcore_copy > 0").select(docs.columns)
 
 
 def op9_pivotal_mixing(spark, sf_dir):

@@ -13,7 +13,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-KEY = b"hopcore-pseudonym-key"
+KEY = b"hopcore-pseudonym-key"  # for trials only: give a secret one to pseudonymise()
 ROUNDS = 8
 ACCENTED = "àáâãäåæçèéêëìíîïñòóôõöøùúûüýÿßœ"
 LOWER = "abcdefghijklmnopqrstuvwxyz"
@@ -76,29 +76,37 @@ def _refill(s: str, digits: list[int]) -> str:
     return "".join(str(next(it)) if c.isdigit() else c for c in s)
 
 
-def swap_digits(s: str, kind: str, skip: int = 0, back: bool = False) -> str:
+def swap_digits(s: str, kind: str, skip: int = 0, back: bool = False, key: bytes = KEY) -> str:
     d = [int(c) for c in s if c.isdigit()]
-    return _refill(s, d[:skip] + permute(d[skip:], [10] * (len(d) - skip), kind, back=back))
+    return _refill(s, d[:skip] + permute(d[skip:], [10] * (len(d) - skip), kind, key, back))
 
 
-def swap_card(s: str, back: bool = False) -> str:
+def swap_ssn(s: str, back: bool = False, key: bytes = KEY) -> str:
+    """Cycle walking stays among the numbers the rule itself finds, so they can be found again and undone."""
+    while True:
+        s = swap_digits(s, "ssn", 0, back, key)
+        if SSN.fullmatch(s):
+            return s
+
+
+def swap_card(s: str, back: bool = False, key: bytes = KEY) -> str:
     d = [int(c) for c in s if c.isdigit()]
     if luhn(d):
         return s
-    body = permute(d[:-1], [10] * (len(d) - 1), "card", back=back)
+    body = permute(d[:-1], [10] * (len(d) - 1), "card", key, back)
     return _refill(s, [*body, (10 - luhn([*body, 0])) % 10])
 
 
-def swap_ip(s: str, back: bool = False) -> str:
-    return ".".join(map(str, permute([int(x) for x in s.split(".")], [256] * 4, "ip", back=back)))
+def swap_ip(s: str, back: bool = False, key: bytes = KEY) -> str:
+    return ".".join(map(str, permute([int(x) for x in s.split(".")], [256] * 4, "ip", key, back)))
 
 
-def swap_mail(s: str, back: bool = False) -> str:
+def swap_mail(s: str, back: bool = False, key: bytes = KEY) -> str:
     name, host = s.rsplit("@", 1)
     sets = [next((x for x in ("0123456789", LOWER, LOWER.upper(), ACCENTED, ACCENTED.upper()) if len(x) != 1 and c in x), "") for c in name]
     sets = [x if len(x) in (10, 26, len(ACCENTED)) else "" for x in sets]
     at = [i for i, x in enumerate(sets) if x]
-    new = permute([sets[i].index(name[i]) for i in at], [len(sets[i]) for i in at], "mail", back=back)
+    new = permute([sets[i].index(name[i]) for i in at], [len(sets[i]) for i in at], "mail", key, back)
     out = list(name)
     for i, x in zip(at, new):
         out[i] = sets[i][x]
@@ -108,22 +116,32 @@ def swap_mail(s: str, back: bool = False) -> str:
 FIRST, DAYS = datetime.date(1900, 1, 1).toordinal(), datetime.date(2099, 12, 31).toordinal() - datetime.date(1900, 1, 1).toordinal() + 1
 
 
-def swap_date(s: str, form: str, back: bool = False) -> str:
+def swap_date(s: str, form: str, back: bool = False, key: bytes = KEY, late: bool = False) -> str:
+    """late: only days after the twelfth, which cannot be read as a month."""
     try:
         x = datetime.datetime.strptime(s, form).toordinal() - FIRST
     except ValueError:
         return s
     while True:  # cycle walking stays in the range of days
-        x = int("".join(map(str, permute([int(c) for c in f"{x:05d}"], [10] * 5, "date", back=back))))
+        x = int("".join(map(str, permute([int(c) for c in f"{x:05d}"], [10] * 5, "late date" if late else "date", key, back))))
         if x < DAYS:
             d = datetime.date.fromordinal(FIRST + x)
-            return form.replace("%Y", f"{d.year:04d}").replace("%m", f"{d.month:02d}").replace("%d", f"{d.day:02d}")
+            if not late or d.day > 12:
+                return form.replace("%Y", f"{d.year:04d}").replace("%m", f"{d.month:02d}").replace("%d", f"{d.day:02d}")
+
+
+def swap_slashed(s: str, back: bool = False, key: bytes = KEY) -> str:
+    """Day before month; where that is no date, month before day."""
+    x = s[2]
+    if int(s[3:5]) > 12 and int(s[:2]) <= 12:
+        return swap_date(s, f"%m{x}%d{x}%Y", back, key, True)
+    return swap_date(s, f"%d{x}%m{x}%Y", back, key)
 
 
 RULES = [
-    (MAIL, lambda s: swap_mail(s)), (IPV4, lambda s: swap_ip(s)), (ISO_DATE, lambda s: swap_date(s, "%Y-%m-%d")),
-    (DMY_DATE, lambda s: swap_date(s, f"%d{s[2]}%m{s[2]}%Y")), (SSN, lambda s: swap_digits(s, "ssn")),
-    (PHONE, lambda s: swap_digits(s, "phone", 1 if sum(c.isdigit() for c in s) == 11 else 0)),
+    (MAIL, lambda s, key: swap_mail(s, key=key)), (IPV4, lambda s, key: swap_ip(s, key=key)),
+    (ISO_DATE, lambda s, key: swap_date(s, "%Y-%m-%d", key=key)), (DMY_DATE, lambda s, key: swap_slashed(s, key=key)),
+    (SSN, lambda s, key: swap_ssn(s, key=key)), (PHONE, lambda s, key: swap_digits(s, "phone", 1 if sum(c.isdigit() for c in s) == 11 else 0, key=key)),
 ]
 
 
@@ -148,17 +166,17 @@ def cards(text: str, taken: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def scrub(text: str | None) -> tuple[str | None, int]:
+def scrub(text: str | None, key: bytes = KEY) -> tuple[str | None, int]:
     """Text and number of values replaced; spans found by an earlier rule are left alone by later ones."""
     if text is None or not any(c in text for c in "0123456789@"):
         return text, 0
     spans: list[tuple[int, int, str]] = []
     for rx, f in RULES:
         for m in rx.finditer(text):
-            new = f(m.group())
+            new = f(m.group(), key)
             if new != m.group() and not any(m.start() < e and s < m.end() for s, e, _ in spans):
                 spans.append((m.start(), m.end(), new))
-    spans += [(s, e, swap_card(text[s:e])) for s, e in cards(text, [x[:2] for x in spans])]
+    spans += [(s, e, swap_card(text[s:e], key=key)) for s, e in cards(text, [x[:2] for x in spans])]
     at, out = 0, []
     for s, e, new in sorted(spans):
         out += [text[at:s], new]
@@ -166,17 +184,17 @@ def scrub(text: str | None) -> tuple[str | None, int]:
     return "".join([*out, text[at:]]), len(spans)
 
 
-def pseudonymise(docs: DataFrame) -> DataFrame:
+def pseudonymise(docs: DataFrame, key: bytes = KEY) -> DataFrame:
     """docs with text replaced; any other columns are kept."""
     @F.pandas_udf("text string, n_pii long")
     def f(s: pd.Series) -> pd.DataFrame:
-        return pd.DataFrame([scrub(x) for x in s], columns=["text", "n_pii"])
+        return pd.DataFrame([scrub(x, key) for x in s], columns=["text", "n_pii"])
 
-    return docs.withColumn("_p", f("text"))
+    return docs.withColumn("__hopcore_p", f("text"))
 
 
 def stage_pii(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    out = pseudonymise(docs).withColumn("text", F.col("_p.text")).drop("_p")
+    out = pseudonymise(docs).withColumn("text", F.col("__hopcore_p.text")).drop("__hopcore_p")
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
     return out.select(docs.columns)
@@ -184,4 +202,4 @@ def stage_pii(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def op3_pii_pseudonyms(spark, sf_dir):
     from .common import documents
-    return pseudonymise(documents(spark, sf_dir).select("doc_id", "text")).select("doc_id", F.col("_p.text").alias("text"), F.col("_p.n_pii").alias("n_pii"))
+    return pseudonymise(documents(spark, sf_dir).select("doc_id", "text")).select("doc_id", F.col("__hopcore_p.text").alias("text"), F.col("__hopcore_p.n_pii").alias("n_pii"))

@@ -5,7 +5,7 @@ polynomial hashes) occur in every window, so equal strings meet at equal anchors
 ordered per anchor by hashes of their surroundings; an occurrence whose whole surroundings were seen earlier is
 covered at once, and only the first occurrences of differing surroundings are compared window by window, again by
 polynomial hashes of two moduli. Exact copies of a text are settled first. Ties go to the smaller (doc_id, start);
-repeated rows of one doc_id and empty tables are allowed.
+several texts of one doc_id come one after the other by their hash, a repeated row is a copy; empty tables give no rows, other columns are ignored.
 """
 import hashlib
 
@@ -74,26 +74,26 @@ def _signed(x):
 
 
 def repeated_spans(texts: DataFrame) -> DataFrame:
-    """texts(doc_id, text) without equal texts -> (doc_id, s, e): byte ranges to remove, may overlap."""
+    """texts(doc_id, sub, text) without equal texts -> (doc_id, sub, s, e): byte ranges to remove, may overlap."""
     def find(parts):
         for p in parts:
-            for d, t in zip(p["doc_id"], p["text"]):
+            for d, n, t in zip(p["doc_id"], p["sub"], p["text"]):
                 b = _bytes(t)
                 at, h = anchors(b)
                 if len(at):
-                    yield pd.DataFrame({"fp": _signed(h), "ctx": _surroundings(b, at), "doc_id": d, "pos": at.astype("int32")})
+                    yield pd.DataFrame({"fp": _signed(h), "ctx": _surroundings(b, at), "doc_id": d, "sub": n, "pos": at.astype("int32")})
 
-    seen = cut(texts.mapInPandas(find, "fp long, ctx binary, doc_id long, pos int"))
-    first = cut(seen.groupBy("fp", "ctx").agg(F.min(F.struct("doc_id", "pos")).alias("f"), F.count("*").alias("n")))
+    seen = cut(texts.mapInPandas(find, "fp long, ctx binary, doc_id long, sub int, pos int"))
+    first = cut(seen.groupBy("fp", "ctx").agg(F.min(F.struct("doc_id", "sub", "pos")).alias("f"), F.count("*").alias("n")))
     again = first.where("n > 1").select("fp", "ctx", "f")
     lo, hi = F.greatest(F.col("pos") - (SPAN - 1), F.lit(0)), F.col("pos") + LEN
-    later = seen.join(again, ["fp", "ctx"]).where(F.struct("doc_id", "pos") > F.col("f")).select("doc_id", lo.alias("s"), hi.alias("e"))
+    later = seen.join(again, ["fp", "ctx"]).where(F.struct("doc_id", "sub", "pos") > F.col("f")).select("doc_id", "sub", lo.alias("s"), hi.alias("e"))
     several = first.groupBy("fp").agg(F.count("*").alias("m")).where("m > 1").select("fp")
-    probe = (first.join(several, "fp", "left_semi").select("f.doc_id", "f.pos").groupBy("doc_id").agg(F.collect_list("pos").alias("at")))
+    probe = (first.join(several, "fp", "left_semi").select("f.doc_id", "f.sub", "f.pos").groupBy("doc_id", "sub").agg(F.collect_list("pos").alias("at")))
 
     def windows(parts):
         for p in parts:
-            for d, t, at in zip(p["doc_id"], p["text"], p["at"]):
+            for d, n, t, at in zip(p["doc_id"], p["sub"], p["text"], p["at"]):
                 b = _bytes(t)
                 if len(b) < LEN:
                     continue
@@ -102,11 +102,11 @@ def repeated_spans(texts: DataFrame) -> DataFrame:
                 np.add.at(hit, np.maximum(pos - SPAN + 1, 0), 1)
                 np.add.at(hit, np.minimum(pos + 1, len(b) - LEN + 1), -1)
                 s = np.flatnonzero(np.cumsum(hit)[:-1] > 0)
-                yield pd.DataFrame({"w1": _signed(rolling(b, LEN, BASES[0])[s]), "w2": _signed(rolling(b, LEN, BASES[1])[s]), "doc_id": d, "s": s.astype("int32")})
+                yield pd.DataFrame({"w1": _signed(rolling(b, LEN, BASES[0])[s]), "w2": _signed(rolling(b, LEN, BASES[1])[s]), "doc_id": d, "sub": n, "s": s.astype("int32")})
 
-    w = cut(texts.join(probe, "doc_id").mapInPandas(windows, "w1 long, w2 long, doc_id long, s int"))
-    lead = w.groupBy("w1", "w2").agg(F.min(F.struct("doc_id", "s")).alias("f"), F.count("*").alias("n")).where("n > 1")
-    other = w.join(lead, ["w1", "w2"]).where(F.struct("doc_id", "s") > F.col("f")).select("doc_id", "s", (F.col("s") + LEN).alias("e"))
+    w = cut(texts.join(probe, ["doc_id", "sub"]).mapInPandas(windows, "w1 long, w2 long, doc_id long, sub int, s int"))
+    lead = w.groupBy("w1", "w2").agg(F.min(F.struct("doc_id", "sub", "s")).alias("f"), F.count("*").alias("n")).where("n > 1")
+    other = w.join(lead, ["w1", "w2"]).where(F.struct("doc_id", "sub", "s") > F.col("f")).select("doc_id", "sub", "s", (F.col("s") + LEN).alias("e"))
     return later.union(other)
 
 
@@ -114,11 +114,12 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept) with kept the remaining bytes."""
     d = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("cls", F.sha2("text", 256))
     ids = d.select("doc_id", "cls", F.octet_length("text").alias("nb"))
-    lead = cut(ids.where(F.col("nb") >= LEN).groupBy("cls").agg(F.min("doc_id").alias("doc_id")))
-    texts = cut(d.join(lead, ["cls", "doc_id"], "left_semi").dropDuplicates(["doc_id"]).select("doc_id", "text"))
-    spans = repeated_spans(texts).groupBy("doc_id").agg(F.sort_array(F.collect_set(F.struct("s", "e"))).alias("r"))
-    nth = F.row_number().over(Window.partitionBy("doc_id").orderBy("cls"))  # rows of one id only
-    mine = d.join(lead.withColumn("lead", F.lit(True)), ["cls", "doc_id"], "left").join(spans, "doc_id", "left").withColumn("k", nth)
+    lead = ids.where(F.col("nb") >= LEN).groupBy("cls").agg(F.min("doc_id").alias("doc_id"))
+    lead = cut(lead.withColumn("sub", (F.row_number().over(Window.partitionBy("doc_id").orderBy("cls")) - 1).cast("int")))  # texts of one id only
+    texts = cut(d.join(lead, ["cls", "doc_id"]).dropDuplicates(["doc_id", "sub"]).select("doc_id", "sub", "text"))
+    spans = repeated_spans(texts).groupBy("doc_id", "sub").agg(F.sort_array(F.collect_set(F.struct("s", "e"))).alias("r"))
+    nth = F.row_number().over(Window.partitionBy("doc_id", "cls").orderBy(F.lit(0)))  # repeated rows only
+    mine = d.join(lead.withColumn("lead", F.lit(True)), ["cls", "doc_id"], "left").join(spans, ["doc_id", "sub"], "left").withColumn("k", nth)
 
     def erase(parts):
         for p in parts:

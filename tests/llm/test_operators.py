@@ -216,3 +216,97 @@ def test_card_beside_other_numbers(text):
 def test_loose_matches_keep_their_text(tag):
     noise = '<p class="ad">Buy now, really.</p><p hidden>Not shown, really.</p><p class="big sidebar">Aside, really.</p>'
     assert html.extract(f"<{tag}><p>A sentence, with marks, that stays.</p>{noise}</{tag.split()[0]}>") == "A sentence, with marks, that stays."
+
+
+def test_repeated_ids_with_other_texts(spark):
+    a, b = "first text, long enough to hold a window of a hundred bytes, and some more words to be on the safe side. " * 2, "another, quite different one; also long enough for windows of a hundred bytes, which must all stay in place here."
+    got = sorted((r.n_bytes, r.n_removed) for r in substrings.remove_repeats(spark.createDataFrame([(1, a), (1, b), (1, b)], "doc_id long, text string")).collect())
+    assert got == sorted([(len(a), len(a) - 105 if len(a) // 2 == 105 else len(a) - len(a) // 2), (len(b), 0), (len(b), len(b))])
+
+
+def test_packing_ids_equal_the_tokenizer():
+    from hopcore import _tokenizer_assets
+
+    ids, r = packing.Ids(_tokenizer_assets.path("word_bpe_49k.json")), random.Random(4)
+    alphabet = "aB'sé½²Ωẞßİıǅ \t\n\x0b\x1c\x85\xa0 –’<|endoftext|>😀漢字0 9'll'RÉﬁK\u0301"
+    for k in range(3000):
+        s = "".join(r.choice(alphabet) for _ in range(r.randint(0, 30))) + ("<|endoftext|> it's" if k % 9 == 0 else "")
+        assert np.frombuffer(ids.of(s), "<u4").tolist() == ids.tok.encode(s, add_special_tokens=False).ids
+    assert ids.of(None) == ids.of("") == b""
+
+
+def test_evolution_beats_best_fit_decreasing():
+    """Triples that fill bins exactly: crossover and selection close bins that sorting alone leaves open."""
+    r, size = random.Random(2), []
+    for _ in range(200):
+        a = r.randint(1050, 1900)
+        b = r.randint(1050, min(1900, 4096 - a - 1050))
+        size += [a, b, 4096 - a - b]
+    first = packing.founders(size, 4096, 4, random.Random(1))
+    after = packing.evolve(size, first, rounds=30)
+    sorted_fit = packing.best_fit([], sorted(range(len(size)), key=lambda i: -size[i]), size, 4096)
+    assert len(after[0]) < min(len(x) for x in first) and len(after[0]) < len(sorted_fit)
+    for bins in after:
+        assert sorted(i for b in bins for i in b) == list(range(len(size))) and all(sum(size[i] for i in b) <= 4096 for b in bins)
+
+
+def test_forward_sum_equals_enumeration():
+    import itertools
+
+    number = {"a": 2, "b": 3, "ab": 4, "ba": 5, "aba": 6}
+    table = np.random.default_rng(1).random((7, 2)) * 0.3
+    table[0] = 0
+    for word in ("a", "abab", "abcab", "bbaaba"):
+        total, used = np.zeros(2), np.zeros(7)
+        for bits in itertools.product([0, 1], repeat=len(word) - 1):
+            at = [0, *(i + 1 for i, b in enumerate(bits) if b), len(word)]
+            pieces = [number.get(word[i:j], 1 if j - i == 1 else 0) for i, j in zip(at, at[1:])]
+            x = np.prod(table[pieces], axis=0)
+            total += x
+            used += np.bincount(pieces, minlength=7) * x[0] * (0 not in pieces)
+        assert np.allclose(language.word_scores([word], number, table)[word], np.log(total))
+        got = language.expected(language.Lattice([word], number, 1), table[:, 0], np.ones(1), 7)
+        assert np.allclose(got, used / total[0])
+
+
+def test_language_edges(spark):
+    d = spark.createDataFrame([(i, t, lang) for i, (t, lang) in enumerate([("the cat and the dog", "en"), ("der hund und die katze", "de")] * 4)], "doc_id long, text string, lang string")
+    model = language.train(d, language.vocabulary())
+    odd = spark.createDataFrame(list(enumerate(["½ ² 12", "a" * 20000, "x" * 3000 + " und die", None, "der ½ hund"])), "doc_id long, text string")
+    got = {r["doc_id"]: r for r in language.predict(odd, model).collect()}
+    assert [got[i]["lang_pred"] == "und" for i in range(5)] == [True, False, False, True, False] and got[4]["lang_pred"] == "de"
+    assert all(0 <= r["score"] <= 1 for r in got.values())
+    none = d.withColumn("lang", F.lit(None).cast("string"))
+    assert language.stage_language(spark, none, "").count() == 8
+    kept = language.stage_language(spark, d.unionByName(spark.createDataFrame([(0, "12", "en")], d.schema)), "")
+    assert kept.count() == 8 and kept.columns == d.columns
+
+
+def test_mixing_ends_near_its_targets(spark):
+    r = random.Random(6)
+    texts = ["w " * r.choice([20, 30, 50, 80, 200, 900, 3000]) for _ in range(400)]
+    per = mixing.mix(rows(spark, texts)).groupBy("source").agg(F.first("target").alias("t"), F.sum(F.col("size") * F.col("copies")).alias("w")).collect()
+    assert all(abs(x["w"] - x["t"]) <= 0.02 * x["t"] for x in per)
+
+
+def test_numbers_stay_in_their_rule():
+    for k in range(300):
+        s = f"{k % 665 + 1:03d}-{k % 99 + 1:02d}-{k * 31 % 9999 + 1:04d}"
+        t = pii.swap_ssn(s)
+        assert pii.SSN.fullmatch(t) and pii.swap_ssn(t, back=True) == s
+    t, n = pii.scrub("on 12/25/1999.")
+    assert n == 1 and t != "on 12/25/1999." and pii.swap_slashed(t[3:13], back=True) == "12/25/1999"
+    assert pii.scrub("call 743-555-3824", b"one key")[0] != pii.scrub("call 743-555-3824", b"another")[0]
+
+
+def test_pipeline_stages_keep_columns_and_bear_clashing_names(spark, tmp_path):
+    import corpus_pipeline
+
+    d = rows(spark, [*odd_texts(), "tél. 743-555-3824, der hund und die katze"]).withColumn("copies", F.lit(7)).withColumn("_p", F.lit("x")).withColumn("take", F.lit(None).cast("int"))
+    d.write.parquet(str(tmp_path / "documents.parquet"))
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        got = stage(spark, d, str(tmp_path))
+        assert got.columns == d.columns and got.count() > 0, name
+        assert stage(spark, d.limit(0), str(tmp_path)).count() == 0, name
+    out = corpus_pipeline.run(spark, str(tmp_path))
+    assert out.count() > 0 and out.groupBy("sequence_id").agg(F.sum("length").alias("n")).where("n > 4096").isEmpty()
