@@ -310,3 +310,57 @@ def test_pipeline_stages_keep_columns_and_bear_clashing_names(spark, tmp_path):
         assert stage(spark, d.limit(0), str(tmp_path)).count() == 0, name
     out = corpus_pipeline.run(spark, str(tmp_path))
     assert out.count() > 0 and out.groupBy("sequence_id").agg(F.sum("length").alias("n")).where("n > 4096").isEmpty()
+
+
+def covered(texts):
+    """(removed bytes, removed runs) of each text in order, by definition."""
+    seen, out = set(), []
+    for t in texts:
+        b = t.encode()
+        gone = [False] * len(b)
+        for s in range(len(b) - 99):
+            if b[s:s + 100] in seen:
+                gone[s:s + 100] = [True] * 100
+            seen.add(b[s:s + 100])
+        out.append((sum(gone), sum(g and (k == 0 or not gone[k - 1]) for k, g in enumerate(gone))))
+    return out
+
+
+@pytest.mark.parametrize("crowd", [4096, 3])
+def test_repeats_of_a_passage_in_varied_surroundings(spark, monkeypatch, crowd):
+    monkeypatch.setattr(substrings, "CROWD", crowd)
+    r = random.Random(7)
+    word = lambda: "".join(r.choices("abcdefgh", k=r.randint(2, 7)))
+    passage = [word() for _ in range(60)]
+    texts = []
+    for i in range(60):
+        w = list(passage)
+        for _ in range(i % 4):
+            w[r.randrange(60)] = word()
+        a, z = sorted((r.randrange(25), r.randrange(35, 60)))
+        texts.append(" ".join([word() for _ in range(r.randrange(20))] + w[a:z] + [word() for _ in range(r.randrange(20))]))
+    got = substrings.remove_repeats(spark.createDataFrame([(i, t, 1, "x", "y") for i, t in enumerate(texts)], "doc_id long, text string, k int, s string, fp string"))
+    assert [(r.n_removed, r.n_spans) for r in sorted(got.collect())] == covered(texts)
+
+
+def test_suffix_order_survives_colliding_hashes():
+    r = np.random.default_rng(5)
+    rows = r.integers(0, 3, (400, 9)).astype(np.uint64)
+    size = np.repeat([1, 99, 300], [1, 99, 300])
+    start = np.repeat([0, 1, 100], [1, 99, 300])
+    bad = np.uint64(0)  # forgets all but the last byte
+    with pytest.raises(ArithmeticError):
+        substrings.suffix_order(rows, start, size, (bad,))
+    order, common = substrings.suffix_order(rows, start, size, (bad, *substrings.BASES))
+    for a, b in ((0, 1), (1, 100), (100, 400)):
+        got = [tuple(rows[i]) for i in order[a:b]]
+        assert sorted(order[a:b]) == list(range(a, b)) and got == sorted(map(tuple, rows[a:b])) and common[a] == -1
+        for k in range(a + 1, b):
+            x, y = rows[order[k - 1]], rows[order[k]]
+            assert common[k] == next((j for j in range(9) if x[j] != y[j]), 9)
+
+
+def test_repeats_with_a_null_id(spark):
+    t = "some words that are long enough to hold a window of one hundred bytes and then a few more bytes to be sure of it"
+    got = {r.doc_id: r.n_removed for r in substrings.remove_repeats(spark.createDataFrame([(None, t), (2**60 + 1, t), (5, None)], "doc_id long, text string")).collect()}
+    assert got == {None: 0, 2**60 + 1: len(t), 5: 0}
