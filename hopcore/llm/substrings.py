@@ -25,6 +25,8 @@ SPAN = LEN - GRAM + 1  # gram positions in one window
 BASES = tuple(mix(np.arange(1, 9, dtype=np.uint64)) | np.uint64(1))
 CROWD = 4096  # different segments of one key that a task sorts by itself
 BLOCK = 32768  # segments sorted at once
+UPPER = np.uint64(0xFFFFFFFF00000000)
+LAID = 1 << 17  # bytes of documents laid end to end, one document at least
 PIECE = 8 << 20  # bytes of segments handed over at once
 NULL_ID = -(1 << 63)  # stands for a null doc_id within
 
@@ -35,7 +37,7 @@ def rolling(b: np.ndarray, length: int, base: np.uint64) -> np.ndarray:
     if n <= 0:
         return np.zeros(0, np.uint64)
     # mixed bytes: no weak low bits as with a plain power-of-two modulus
-    cur, size, power = mix(b.astype(np.uint64) + base), 1, np.array([base])
+    cur, size, power = mix(np.arange(256, dtype=np.uint64) + base)[b], 1, np.array([base])
     out, have, mult = None, 0, np.ones(1, np.uint64)
     left = length
     while left:
@@ -49,21 +51,28 @@ def rolling(b: np.ndarray, length: int, base: np.uint64) -> np.ndarray:
     return mix(out[:n])
 
 
-def anchors(b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Gram hash and position of each anchor, and the first and last start of the windows that belong to it."""
-    h = rolling(b, GRAM, BASES[0])
+def anchors(b: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of documents laid end to end: gram hash and position of each anchor, first and last start of its windows.
+
+    Hashes are compared in their upper 32 bits, then the leftmost wins: a rule of the window's bytes alone."""
     n = len(b) - LEN + 1
     if n <= 0:
-        return h[:0].view(np.int64), *(np.zeros(0, np.int32),) * 3
-    at, w = np.arange(len(h), dtype=np.int32), 1  # leftmost least position among w
+        return np.zeros(0, np.int64), *(np.zeros(0, np.int64),) * 3
+    h = rolling(b, GRAM, BASES[0])
+    least, w = h & UPPER | np.arange(len(h), dtype=np.uint64), 1
     while w * 2 <= SPAN:
-        a, z = at[:-w], at[w:]
-        at, w = np.where(h[z] < h[a], z, a), w * 2
-    a, z = at[:n], at[SPAN - w: SPAN - w + n]
-    own = np.where(h[z] < h[a], z, a)
-    lo = np.flatnonzero(np.r_[True, own[1:] != own[:-1]]).astype(np.int32)
-    hi = np.r_[lo[1:] - 1, n - 1].astype(np.int32)
-    return h[own[lo]].view(np.int64), own[lo], lo, hi
+        least, w = np.minimum(least[:-w], least[w:]), w * 2
+    own = (np.minimum(least[:n], least[SPAN - w: SPAN - w + n]) & ~UPPER).astype(np.int64)
+    cross = np.zeros(len(b) + 1, np.int32)  # starts whose window leaves its document
+    begins = np.r_[0, ends[:-1]]
+    np.add.at(cross, np.maximum(ends - LEN + 1, begins), 1)
+    np.add.at(cross, ends, -1)
+    s = np.flatnonzero(np.cumsum(cross)[:n] == 0)
+    if not len(s):
+        return np.zeros(0, np.int64), s, s, s
+    own = own[s]
+    head = np.flatnonzero(np.r_[True, own[1:] != own[:-1]])
+    return h[own[head]].view(np.int64), own[head], s[head], s[np.r_[head[1:] - 1, len(s) - 1]]
 
 
 def _bytes(t) -> np.ndarray:
@@ -183,12 +192,30 @@ def _settle(parts):
 
 def repeated_spans(texts: DataFrame) -> DataFrame:
     """texts(id, cls, text) -> (id, cls, s, e): byte ranges to remove, may overlap."""
+    def laid(group):
+        ends = np.cumsum([len(b) for _, _, b in group])
+        fp, pos, lo, hi = anchors(np.frombuffer(b"".join(b for _, _, b in group), np.uint8), ends)
+        at = np.searchsorted(ends, lo, "right")
+        begin = np.r_[0, ends[:-1]][at]
+        ids, cls = (np.array([g[i] for g in group], np.int64)[at] for i in (0, 1))
+        return pd.DataFrame({"fp": fp, "id": ids, "cls": cls, "pos": pos - begin, "lo": lo - begin, "hi": hi - begin})
+
     def find(parts):
+        out, group, held = [], [], 0
         for p in parts:
             for d, c, t in zip(p["id"], p["cls"], p["text"]):
-                fp, pos, lo, hi = anchors(_bytes(t))
-                if len(fp):
-                    yield pd.DataFrame({"fp": fp, "id": d, "cls": c, "pos": pos, "lo": lo, "hi": hi})
+                group.append((d, c, t.encode("utf-8", "surrogatepass")))
+                held += len(group[-1][2])
+                if held >= LAID:
+                    out.append(laid(group))
+                    group, held = [], 0
+                    if sum(map(len, out)) > 50_000:
+                        yield pd.concat(out)
+                        out = []
+        if group:
+            out.append(laid(group))
+        if out:
+            yield pd.concat(out)
 
     found = texts.mapInPandas(find, "fp long, id long, cls long, pos int, lo int, hi int")
     again = cut(found.select("fp").groupBy("fp").count().where("count > 1").select("fp"))
