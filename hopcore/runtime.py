@@ -22,10 +22,23 @@ def shared_folder(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
+CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"  # read by each query; unknown to older versions
+
+
 def cut(df: DataFrame) -> DataFrame:
-    """Writes a table in the shared folder and reads it: computed once, with sizes known to the planner."""
-    path = shared_folder(df.sparkSession)
-    df.write.parquet(path)
+    """Writes a table in the shared folder and reads it: computed once, with sizes known to the planner.
+
+    The shuffle files of the write go at its end, as nothing reads them after it."""
+    path, conf = shared_folder(df.sparkSession), df.sparkSession.conf
+    before = conf.get(CLEAN, None)
+    conf.set(CLEAN, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        if before is None:
+            conf.unset(CLEAN)
+        else:
+            conf.set(CLEAN, before)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out._hopcore_path = path
     return out
