@@ -144,6 +144,25 @@ def test_search_recall(spark):
     assert [(r["query_id"], r["vec_id"]) for r in ann.search(bad, lambda i: i % 50 == 0).collect()] == [(0, 4)]
 
 
+def test_search_is_exact_on_other_rows(spark):
+    """Crowds of near copies that share their codes, directions without clusters, and lengths whose squares overflow or vanish."""
+    r = np.random.default_rng(5)
+    crowd = np.repeat(r.normal(size=(3, 24)), 700, axis=0) + 1e-4 * r.normal(size=(2100, 24))
+    v = np.concatenate([crowd, r.normal(size=(900, 24))]) * 10.0 ** r.choice([-200, 0, 200], size=3000)[:, None]
+    v[50] = v[0]
+    got = ann.search(spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<double>"), lambda i: i % 50 == 0)
+    got = got.orderBy("query_id", "rank").toPandas()
+    u = v / np.abs(v).max(1, keepdims=True)
+    u /= np.linalg.norm(u, axis=1, keepdims=True)
+    for q in range(0, 3000, 50):
+        s = u @ u[q]
+        s[q] = -2
+        mine = got[got["query_id"] == q]
+        assert mine["rank"].tolist() == [1, 2, 3, 4, 5]
+        assert np.allclose(mine["score"], np.sort(s)[::-1][:5], rtol=0, atol=1e-12)
+        assert np.allclose(mine["score"], s[mine["vec_id"]], rtol=0, atol=1e-12)
+
+
 def test_pseudonyms_round_trip():
     for s, f in (("4785380592391139", pii.swap_card), ("10.1.2.3", pii.swap_ip), ("Ann.19é@mail5.example.com", pii.swap_mail)):
         assert f(s) != s and f(f(s), back=True) == s and len(f(s)) >= 7
