@@ -2,7 +2,7 @@
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..graph import HopGraph, induce
+from ..graph import HopGraph, fold, induce
 from ..runtime import cut
 from . import ball, hindex, local, maintain, reach, solver
 
@@ -45,6 +45,8 @@ def verify_local(g: HopGraph, coreness: DataFrame, h: int) -> DataFrame:
 def verify_lemmas(g: HopGraph, h: int, n: int, sub: HopGraph | None = None, layer: DataFrame | None = None) -> DataFrame:
     """(lemma, v) of violations over n rounds (none): estimates never grow and never fall below the least ball; reach never falls
     below the least estimate; a subgraph's estimate never exceeds the graph's; an earlier layer never has the larger coreness."""
+    f = fold(g.pinned())
+    g = f.graph
     ests = [cut(solver.start(g, h))]
     for _ in range(n):
         ests.append(cut(solver.round(g, ests[-1], h)))
@@ -56,9 +58,10 @@ def verify_lemmas(g: HopGraph, h: int, n: int, sub: HopGraph | None = None, laye
         bad.append(name(b.crossJoin(F.broadcast(low)).where("est < low"), "least ball"))
         least = F.broadcast(a.agg(F.min("est").alias("low")))  # one row
         bad.append(name(reach.compute(g, a, h).crossJoin(least).where("a < low"), "reach"))
+    bad = [f.back(b) for b in bad]
     if sub is not None:
         for k, e in enumerate(ests):
-            bad.append(name(solver.estimate(sub, h, k).join(e.toDF("v", "whole"), "v").where("est > whole"), "subgraph"))
+            bad.append(name(solver.estimate(sub, h, k).join(f.back(e).toDF("v", "whole"), "v").where("est > whole"), "subgraph"))
     if layer is not None:
         top = Window.orderBy("layer").rowsBetween(Window.unboundedPreceding, -1)  # one row per layer
         per = layer.groupBy("layer").agg(F.min("coreness").alias("lo"), F.max("coreness").alias("hi")).withColumn("before", F.max("hi").over(top))
@@ -93,7 +96,7 @@ def distance_colouring(g: HopGraph, h: int, most: int = local.TAIL_ROWS) -> Data
     power = HopGraph(g.vertices, cut(ball.expand(g, h).select(F.col("v").alias("src"), F.col("u").alias("dst"))))
     if not local.small(power, most):
         raise ValueError(f"the greedy colouring takes at most {most} pairs within {h} hops")
-    return local.apply(power, lambda adj, _: local.colour(adj, 1, list(local.peel(adj, 1))[::-1]), "colour")
+    return local.apply(power, lambda adj, *_: local.colour(adj, 1, list(local.peel(adj, 1))[::-1]), "colour")
 
 
 def community(g: HopGraph, coreness: DataFrame, query: list[int]) -> DataFrame:

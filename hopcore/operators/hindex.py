@@ -11,8 +11,8 @@ def rank(df: DataFrame, by: str, val: str) -> DataFrame:
 
 
 def histogram(df: DataFrame, by: str, val: str) -> DataFrame:
-    """Counts per value first (map-side combined), so a hub ships one row per level, not per member."""
-    c = df.groupBy(by, val).agg(F.count("*").alias("n"))
+    """Counts per value first (map-side combined), so a hub ships one row per level, not per member. A column n counts a row so often."""
+    c = df.groupBy(by, val).agg((F.sum("n") if "n" in df.columns else F.count("*")).alias("n"))
     run = F.sum("n").over(Window.partitionBy(by).orderBy(F.desc(val)))
     return c.select(by, F.least(F.col(val), run).alias("x")).groupBy(by).agg(F.max("x").cast("long").alias("hidx"))
 

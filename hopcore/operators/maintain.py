@@ -2,7 +2,7 @@
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..graph import HopGraph, from_edges, induce
+from ..graph import HopGraph, fold, from_edges, induce
 from ..runtime import cut
 from . import ball, local, solver
 
@@ -51,18 +51,22 @@ def delete(g: HopGraph, h: int, coreness: DataFrame, deleted: DataFrame, start:
     if t < 0:
         return coreness.select("v", "coreness")
     g2 = apply(g, deletes=d).pinned()
+    f = fold(g2)
     active = cut(coreness.where(F.col("coreness") <= t).select("v"))
     if start == "frontier":
         active = cut(around(g, h - 1, from_edges(d).vertices).join(active, "v", "left_semi"))
         est = cut(coreness.select("v", F.col("coreness").alias("est")))
     else:
-        size = ball.sizes(g2, h, active)
+        size = f.back(ball.sizes(f.graph, h, f.to(active, F.min)))
         est = cut(coreness.join(size, "v", "left").select("v", F.least("coreness", F.coalesce("size", "coreness")).alias("est")))
-    if local.small(g2, tail_rows):
-        est = cut(solver.finish(g2, h, est, active))
+    # vertices with the same neighbours end up alike, so the least of their starts is not below the coreness of any
+    est, active = cut(f.to(est, F.min, "est")), cut(f.to(active, F.min))
+    if local.small(f.graph, tail_rows):
+        est = cut(solver.finish(f.graph, h, est, active))
     else:
         # every vertex whose start was lowered counts as fallen, so the first marks follow from the visits
-        est, _ = solver.run(g2, h, est, selective=True, active=active)
+        est, _ = solver.run(f.graph, h, est, selective=True, active=active)
+    est = f.back(est)
     return est.select("v", F.col("est").alias("coreness"))
 
 
@@ -95,10 +99,12 @@ def insert(g: HopGraph, h: int, coreness: DataFrame, inserted: DataFrame, restri
     sub = induce(g2, old.where(F.col("floor") >= floor).select("v")).pinned()
     if restrict == "component":
         sub = induce(sub, component(sub, from_edges(i).vertices)).pinned()
-    if local.small(sub, tail_rows):
-        est = solver.finish(sub, h, solver.start(sub, h))
+    f = fold(sub)
+    if local.small(f.graph, tail_rows):
+        est = solver.finish(f.graph, h, solver.start(f.graph, h))
     else:
-        est, _ = solver.run(sub, h, solver.start(sub, h), stop_at=old)
+        est, _ = solver.run(f.graph, h, solver.start(f.graph, h), stop_at=f.to(old, F.max, "floor"))
+    est = f.back(est)
     return (old.join(est, "v", "left").select("v", F.coalesce(F.greatest("est", "floor"), "floor").alias("coreness")))
 
 

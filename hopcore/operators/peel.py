@@ -4,7 +4,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..graph import HopGraph, induce
+from ..graph import HopGraph, fold, induce
 from ..runtime import cut
 from . import ball, local, solver
 
@@ -18,16 +18,17 @@ def layers(g: HopGraph, h: int, tail_rows: int = local.TAIL_ROWS) -> DataFrame:
     """(v, layer, coreness): strip all vertices of least ball size; the running maximum is the coreness.
 
     Graphs of at most tail_rows arcs are stripped in one task."""
-    g, out, level, k = g.pinned(), [], 0, 0
+    f = fold(g.pinned())
+    g, out, level, k = f.graph, [], 0, 0
     if tail_rows and local.small(g, tail_rows):
-        x = cut(local.apply(g, lambda adj, _: local.strip(adj, h), "x"))
+        x = f.back(cut(local.apply(g, lambda adj, _, many: local.strip(adj, h, many), "x")))
         return x.select("v", F.shiftright("x", 32).alias("layer"), F.col("x").bitwiseAND(F.lit((1 << 32) - 1)).alias("coreness"))
     while True:
         size = cut(ball.sizes(g, h))
         low = size.agg(F.min("size")).first()[0]
         if low is None:
             none = F.lit(0).cast("long")
-            return _all(out, size.select("v", none.alias("layer"), none.alias("coreness")))
+            return f.back(_all(out, size.select("v", none.alias("layer"), none.alias("coreness"))))
         k = max(k, low)
         out.append(size.where(F.col("size") == low).select("v", F.lit(level).cast("long").alias("layer"), F.lit(k).cast("long").alias("coreness")))
         g, level = induce(g, size.where(F.col("size") > low).select("v")).pinned(), level + 1
@@ -40,11 +41,12 @@ def layer_bound(layer: DataFrame) -> DataFrame:
 
 def stable_rounds(g: HopGraph, h: int) -> DataFrame:
     """(v, round): the first synchronous round after which the estimate of v no longer moves."""
-    g, kept = g.pinned(), []
+    f, kept = fold(g.pinned()), []
+    g = f.graph
     first = cut(solver.start(g, h))
     final, _ = solver.run(g, h, first, keep=kept)
     hits = [e.join(final.withColumnRenamed("est", "end"), "v").where("est = end").select("v", F.lit(i).cast("long").alias("round")) for i, e in enumerate([first, *kept])]
-    return reduce(DataFrame.union, hits).groupBy("v").agg(F.min("round").alias("round"))
+    return f.back(reduce(DataFrame.union, hits).groupBy("v").agg(F.min("round").alias("round")))
 
 
 def check_bound(g: HopGraph, h: int) -> DataFrame:
@@ -54,12 +56,13 @@ def check_bound(g: HopGraph, h: int) -> DataFrame:
 
 def bulk(g: HopGraph, h: int, start_at: int = 0) -> DataFrame:
     """(v, coreness): removes everything of ball size <= k at once, then raises k."""
-    g, out, k = g.pinned(), [], start_at
+    f, out, k = fold(g.pinned()), [], start_at
+    g = f.graph
     while True:
         size = cut(ball.sizes(g, h))
         low = size.agg(F.min("size")).first()[0]
         if low is None:
-            return _all(out, size.select("v", F.lit(0).cast("long").alias("coreness")))
+            return f.back(_all(out, size.select("v", F.lit(0).cast("long").alias("coreness"))))
         k = max(k, low)
         out.append(size.where(F.col("size") <= k).select("v", F.lit(k).cast("long").alias("coreness")))
         g = induce(g, size.where(F.col("size") > k).select("v")).pinned()
@@ -68,6 +71,8 @@ def bulk(g: HopGraph, h: int, start_at: int = 0) -> DataFrame:
 def prune(g: HopGraph, h: int, k: int) -> HopGraph:
     """Hop core at level k straight from its definition."""
     g = g.pinned()
+    if (f := fold(g)).members is not None:
+        return induce(g, f.back(prune(f.graph, h, k).vertices))
     while True:
         size = cut(ball.sizes(g, h))
         if size.where(F.col("size") < k).isEmpty():
@@ -76,12 +81,13 @@ def prune(g: HopGraph, h: int, k: int) -> HopGraph:
 
 
 def by_level(g: HopGraph, h: int) -> DataFrame:
-    g, k, out = g.pinned(), 0, [g.vertices.select("v", F.lit(0).cast("long").alias("coreness"))]
+    f = fold(g.pinned())
+    g, k, out = f.graph, 0, [f.graph.vertices.select("v", F.lit(0).cast("long").alias("coreness"))]
     while not g.vertices.isEmpty():
         k += 1
         g = prune(g, h, k)
         out.append(g.vertices.select("v", F.lit(k).cast("long").alias("coreness")))
-    return _all(out, g.vertices).groupBy("v").agg(F.max("coreness").alias("coreness"))
+    return f.back(_all(out, g.vertices).groupBy("v").agg(F.max("coreness").alias("coreness")))
 
 
 def lower_bounds(g: HopGraph, h: int) -> DataFrame:
@@ -99,14 +105,15 @@ def one_by_one(g: HopGraph, h: int, lower: bool = False, most: int = local.TAIL_
     ``lower`` makes vertices wait at their lower bound before the first count."""
     if not local.small(g, most):
         raise ValueError(f"the sequential peel takes graphs of at most {most} arcs; use bulk or a solver")
-    return local.apply(g, lambda adj, _: local.peel(adj, h, lower), "coreness")
+    return local.apply(g, lambda adj, *_: local.peel(adj, h, lower), "coreness")
 
 
 def bounded(g: HopGraph, h: int, step: int = 4) -> DataFrame:
     """Intervals of levels from the top of the upper bound down; each keeps vertices whose bound reaches it.
 
     A vertex whose lower bound is at least the level is not counted at it: it cannot fall below."""
-    g = g.pinned()
+    f = fold(g.pinned())
+    g = f.graph
     ub = cut(solver.loose(g, h)[0])
     lb = cut(lower_bounds(g, h).select("v", "lb2"))
     top = ub.agg(F.max("est")).first()[0] or 0
@@ -121,7 +128,7 @@ def bounded(g: HopGraph, h: int, step: int = 4) -> DataFrame:
                 break
             out.append(sub.vertices.select("v", F.lit(k).cast("long").alias("coreness")))
         hi = lo - 1
-    return _all(out, g.vertices).groupBy("v").agg(F.max("coreness").alias("coreness"))
+    return f.back(_all(out, g.vertices).groupBy("v").agg(F.max("coreness").alias("coreness")))
 
 
 def _prune_unsafe(g: HopGraph, h: int, k: int, lb: DataFrame) -> HopGraph:

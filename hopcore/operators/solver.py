@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..graph import HopGraph
+from ..graph import HopGraph, counted, fold, total
 from ..runtime import cut, drop
 from . import ball, hindex, local, reach
 
@@ -36,27 +36,29 @@ def round(g: HopGraph, est: DataFrame, h: int, centres: DataFrame | None = None)
     """One pass as a pure function: (v, est) of the centres (default all), never above the old value."""
     old = est if centres is None else est.join(centres.select("v"), "v", "left_semi")
     r = reach.compute(g, est, h, centres).join(old.select("v", F.col("est").alias("own")), "v")
-    r = r.select("v", F.least("a", "own").alias("a"))  # values above the own estimate count alike
+    r = r if g.weight is None else counted(g, r)
+    r = r.withColumn("a", F.least("a", "own")).drop("u", "own")  # values above the own estimate count alike
     new = hindex.histogram(r, "v", "a")
     return old.join(new, "v", "left").select("v", F.least("est", F.coalesce("hidx", F.lit(0))).alias("est"))
 
 
 def estimate(g: HopGraph, h: int, n: int) -> DataFrame:
-    est = cut(start(g, h))
+    f = fold(g.pinned())
+    est = cut(start(f.graph, h))
     for _ in range(n):
-        est = cut(round(g, est, h))
-    return est
+        est = cut(round(f.graph, est, h))
+    return f.back(est)
 
 
 def loose_round(pairs: DataFrame, est: DataFrame) -> DataFrame:
-    vals = pairs.join(est.select(F.col("v").alias("u"), F.col("est").alias("a")), "u").select("v", "a")
+    vals = pairs.join(est.select(F.col("v").alias("u"), F.col("est").alias("a")), "u").drop("u")
     return est.join(hindex.histogram(vals, "v", "a"), "v", "left").select(
         "v", F.least("est", F.coalesce("hidx", F.lit(0))).alias("est"))
 
 
 def loose_estimate(g: HopGraph, h: int, n: int) -> DataFrame:
     """The loose estimate after n rounds."""
-    pairs, est = cut(ball.expand(g, h).select("v", "u")), cut(start(g, h))
+    pairs, est = cut(ball.pairs(g, h)), cut(start(g, h))
     for _ in range(n):
         est = cut(loose_round(pairs, est))
     return est
@@ -64,9 +66,10 @@ def loose_estimate(g: HopGraph, h: int, n: int) -> DataFrame:
 
 def power_core(g: HopGraph, h: int) -> DataFrame:
     """(v, est): ordinary core number of the graph that joins vertices within h hops; equals the loose limit."""
-    pairs = ball.expand(g, h).select(F.col("v").alias("src"), F.col("u").alias("dst"))
-    power = HopGraph(g.vertices, cut(pairs))
-    return run(power, 1, start(power, 1))[0]
+    f = fold(g.pinned())
+    pairs = ball.expand(f.graph, h).select(F.col("v").alias("src"), F.col("u").alias("dst"))
+    power = HopGraph(f.graph.vertices, cut(pairs), f.graph.weight)
+    return f.back(run(power, 1, start(power, 1))[0])
 
 
 def _merge(state: DataFrame, new: DataFrame) -> DataFrame:
@@ -98,14 +101,19 @@ def supported(g: HopGraph, est: DataFrame, centres: DataFrame) -> DataFrame:
     mine = g.arcs.join(centres.select(F.col("v").alias("src")), "src", "left_semi").join(e.toDF("src", "own"), "src").join(e.toDF("dst", "mid"), "dst")
     mine = mine.where("mid >= own").select(F.col("src").alias("v"), F.col("dst").alias("w"), "own")
     far = g.arcs.join(e.toDF("dst", "a"), "dst").select(F.col("src").alias("w"), F.col("dst").alias("u"), "a")
-    n = mine.join(far, "w").where("u <> v and a >= own").groupBy("v", "w", "own").agg(F.count("*").alias("n"))
+    met = mine.join(far, "w").where("a >= own")
+    met = met.where("u <> v") if g.weight is None else counted(g, met.withColumnRenamed("w", "via")).withColumnRenamed("via", "w")
+    n = met.groupBy("v", "w", "own").agg((F.count("*") if g.weight is None else F.sum("n")).alias("n"))
     return n.where("n + 1 >= own").select("v").distinct()
 
 
 def loose(g: HopGraph, h: int, pairs: DataFrame | None = None) -> tuple[DataFrame, int]:
     """Limit of the loose estimate (upper bound of the coreness) and its rounds."""
-    pairs = cut(ball.expand(g, h).select("v", "u")) if pairs is None else pairs
-    sizes = g.vertices.join(pairs.groupBy("v").agg(F.count("*").alias("n")), "v", "left")
+    if pairs is None and (f := fold(g.pinned())).members is not None:
+        est, rounds = loose(f.graph, h)
+        return f.back(est), rounds
+    pairs = cut(ball.pairs(g, h)) if pairs is None else pairs
+    sizes = g.vertices.join(pairs.groupBy("v").agg((F.count("*") if g.weight is None else F.sum("n")).alias("n")), "v", "left")
     est, rounds = cut(sizes.select("v", F.coalesce("n", F.lit(0)).cast("long").alias("est"))), 0
     held = est
     while True:
@@ -123,15 +131,15 @@ def sweep(g: HopGraph, est: DataFrame, h: int, sweeps: int, blocks: int = 8) ->
     near = ball.expand(g, h).withColumn("block", block).select("block", F.col("u").alias("v")).union(mine.select("block", "v")).distinct()
     arcs = near.join(g.arcs.withColumnRenamed("src", "v"), "v").select("block", F.col("v").alias("src"), "dst")
     known = arcs.select("block", F.col("dst").alias("v")).union(near.select("block", "v")).distinct().join(est.select("v", F.col("est").alias("x")), "v")
-    rows = local.vertex_rows(known, "block").union(local.arc_rows(arcs, "block"))
+    rows = local.vertex_rows(g, known, "block").union(local.arc_rows(arcs, "block"))
     own = rows.join(mine.select("block", F.col("v").alias("src"), F.lit(True).alias("own")), ["block", "src"], "left").withColumn("own", F.coalesce("own", F.lit(False)))
 
     def go(df: pd.DataFrame) -> pd.DataFrame:
-        adj, val = local.adjacency(df)
+        adj, val, many = local.adjacency(df)
         mine = sorted(set(df.loc[df["own"], "src"].tolist()))
         for _ in range(sweeps):
             for v in mine:
-                val[v] = min(val[v], local.h_index(min(a, val[v]) for a in local.best_reach(adj, val, v, h).values()))
+                val[v] = min(val[v], local.level(adj, val, v, h, many))
         return pd.DataFrame({"v": mine, "est": [val[v] for v in mine]}).astype("int64")
 
     return own.groupBy("block").applyInPandas(go, "v long, est long")
@@ -146,8 +154,8 @@ def run(g: HopGraph, h: int, est: DataFrame, blocks: int = 1, selective: bool =
     stop_at(v, floor) drops a vertex from the active set once it reaches a proven lower bound; shortcut skips vertices that
     one neighbour supports; sweeps lowers blocks locally; keep receives the estimates after each round."""
     if selective and pairs is None:
-        pairs = cut(ball.expand(g, h).select("v", "u"))
-    est, rounds, n = cut(est), 0, g.vertices.count() if log is not None else 0
+        pairs = cut(ball.pairs(g, h))
+    est, rounds, n = cut(est), 0, total(g, g.vertices) if log is not None else 0
     held = est  # the table behind est
     while rounds < max_rounds:
         state, todo = _opened(est), active
@@ -166,9 +174,9 @@ def run(g: HopGraph, h: int, est: DataFrame, blocks: int = 1, selective: bool =
                 drop(held)
             held, est = state, state.select("v", "est")
         rounds += 1
-        changed = state.where("est < prev").count()
+        changed = total(g, state.where("est < prev"))
         if log is not None:
-            log.append({"round": rounds, "changed": changed, "computed": n if todo is None else todo.count()})
+            log.append({"round": rounds, "changed": changed, "computed": n if todo is None else total(g, todo)})
         if keep is not None:
             keep.append(est)
         if not changed:
@@ -189,24 +197,32 @@ def finish(g: HopGraph, h: int, est: DataFrame, todo: DataFrame | None = None) -
     """The tail in one Arrow task, from any valid start; todo(v) limits the first visits."""
     awake = None if todo is None else {r["v"] for r in todo.collect()}  # a subset of a graph of checked size
 
-    def settle(adj, val):
-        local.settle(adj, val, h, awake)
+    def settle(adj, val, many):
+        local.settle(adj, val, h, awake, many)
         return val
 
     return local.apply(g, settle, "est", est.select("v", F.col("est").alias("x")))
 
 
 def decompose(g: HopGraph, h: int, method: str = "full", init: DataFrame | None = None, log: bool = False, **opts) -> Decomposition:
-    """``init``: any start not below the coreness. ``tail_rows``: graphs of at most that many arcs are settled in one task."""
+    """``init``: any start not below the coreness. ``tail_rows``: graphs of at most that many arcs are settled in one task.
+
+    Vertices with the same neighbours are solved as one (graph.fold)."""
+    f = fold(g.pinned())
+    d = _decompose(f.graph, h, method, None if init is None else f.to(init, F.min, "est"), log, **opts)
+    return Decomposition(f.back(d.coreness), d.rounds, d.loose_rounds, d.log)
+
+
+def _decompose(g: HopGraph, h: int, method: str, init: DataFrame | None, log: bool, **opts) -> Decomposition:
     o = METHODS[method] | opts
-    g, rows, lr, pairs = g.pinned(), [] if log else None, 0, None
+    rows, lr, pairs = [] if log else None, 0, None
     seed, tail = o.pop("seed", None), o.pop("tail_rows", 0)
     if tail and local.small(g, tail):
         # few rows: the start and all updates of one task cost less than the jobs of a round
         est = start(g, h) if init is None else init
         return Decomposition(cut(finish(g, h, est)).select("v", F.col("est").alias("coreness")), 1, 0, rows or [])
     if o.get("selective") or seed == "loose":
-        pairs = cut(ball.expand(g, h).select("v", "u"))
+        pairs = cut(ball.pairs(g, h))
     if seed == "loose" and init is None:
         init, lr = loose(g, h, pairs)
     elif seed == "walk" and init is None:

@@ -2,6 +2,7 @@
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..graph import fold
 from ..operators import ball, core, hindex, local, maintain, peel, reach, solver
 from ..runtime import cut
 from ..streaming import contacts
@@ -98,9 +99,13 @@ def queries():
         q[f"ball_size_{g}_h{h}"] = lambda s, d, g=g, h=h: ball.sizes(W.load(s, d, g), h)
     q["walk_bound_co_part_h2"] = lambda s, d: _long(ball.walk_bound(W.load(s, d, "co_part"), 2))
     q["min_ball_knn_h2"] = lambda s, d: ball.min_size(W.load(s, d, "knn"), 2)
-    q["reach_page_link_h3"] = lambda s, d: reach.compute(G := W.load(s, d, "page_link"), solver.start(G, 3), 3)
+    def links_reach(s, d, how):
+        f = fold(W.load(s, d, "page_link").pinned())
+        return reach.unfolded(f, cut(how(f.graph, cut(solver.start(f.graph, 3)), 3)))
+
+    q["reach_page_link_h3"] = lambda s, d: links_reach(s, d, reach.compute)
     q["reach_sym_co_part_h2"] = lambda s, d: reach.compute_sym(G := W.load(s, d, "co_part"), solver.start(G, 2), 2)
-    q["reach_sym_page_link_h3"] = lambda s, d: reach.compute_sym(G := W.load(s, d, "page_link"), solver.start(G, 3), 3)
+    q["reach_sym_page_link_h3"] = lambda s, d: links_reach(s, d, reach.compute_sym)
     for m in ("sync", "fresh", "selective", "seeded", "full"):
         q[f"dec_{m}_doc_line_h2"] = lambda s, d, m=m: _core(s, d, "doc_line", 2, m)
     for m in solver.METHODS:

@@ -4,8 +4,8 @@ import random
 import duckdb
 import pytest
 
-from hopcore.graph import from_edges
-from hopcore.operators import ball, core, maintain, peel, solver
+from hopcore.graph import HopGraph, fold, from_edges
+from hopcore.operators import ball, core, local, maintain, peel, reach, solver
 from hopcore.plans import queries as Q
 
 DATA = "/root/testdata/sf0.001"
@@ -180,3 +180,50 @@ def test_frequent_line_connects_its_documents(spark, tmp_path):
     con = duckdb.connect()
     con.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
     assert sorted(con.execute(workloads.EDGE_SQL["doc_line_hub"]).fetchall()) == sorted(map(tuple, g.edges().collect()))
+
+
+def crowd(copies: int = 9):
+    """Nine links held by copies of five pages, one page of its own, and a triangle of two pages' links."""
+    kinds = [(0, 1, 2), (2, 3, 4), (4, 5), (5, 6, 7, 8), (0, 8)]
+    return [(2 * (k * copies + i), 2 * x + 1) for k, held in enumerate(kinds) for i in range(copies) for x in held] + [(2000, 1), (2000, 15), (1, 5), (5, 9), (9, 1)]
+
+
+def known(edges, h):
+    adj = {}
+    for a, b in edges:
+        adj.setdefault(a, set()).add(b)
+        adj.setdefault(b, set()).add(a)
+    return dict(sorted(local.peel(adj, h).items()))
+
+
+def plain(df, col):
+    return {r["v"]: r[col] for r in df.collect()}
+
+
+@pytest.mark.parametrize("h", [2, 3])
+def test_vertices_with_the_same_neighbours_are_solved_as_one(spark, h):
+    g = graph(spark, crowd()).pinned()
+    f = fold(g)
+    assert f.graph.vertices.count() < 20 < g.vertices.count() == 55
+    want = known(crowd(), h)
+    for m in ("full", "shortcut", "sweep") if h == 2 else ("walk",):
+        assert plain(solver.decompose(g, h, m, **({"tail_rows": 0} if m == "full" else {})).coreness, "coreness") == want, m
+    assert plain(peel.bulk(g, h), "coreness") == want
+    same = HopGraph(g.vertices, g.arcs, g.vertices.selectExpr("v", "1L AS w"))  # counts of one: nothing is folded
+    assert plain(peel.layers(g, h), "layer") == plain(peel.layers(same, h), "layer")
+    assert plain(solver.loose(g, h)[0], "est") == plain(solver.loose(same, h)[0], "est")
+    assert plain(solver.estimate(g, h, 1), "est") == plain(solver.estimate(same, h, 1), "est")
+    if h == 3:
+        whole = {(r["v"], r["u"]): r["a"] for r in reach.compute(g, solver.start(g, h), h).collect()}
+        for how in (reach.compute, reach.compute_sym):
+            assert {(r["v"], r["u"]): r["a"] for r in reach.unfolded(f, how(f.graph, solver.start(f.graph, h), h)).collect()} == whole
+        assert plain(peel.stable_rounds(g, h), "round") == plain(peel.stable_rounds(same, h), "round")
+    if h == 2:
+        gone = spark.createDataFrame([(0, 1), (18, 5), (36, 9)], "src long, dst long")
+        left = known([e for e in crowd() if e not in {(0, 1), (18, 5), (36, 9)}], h)
+        c, less = peel.bulk(g, h), maintain.apply(g, deletes=gone).pinned()
+        for start in ("sizes", "frontier"):
+            assert plain(maintain.delete(g, h, c, gone, start, 0), "coreness") == left
+        assert plain(maintain.insert(less, h, spark.createDataFrame(list(left.items()), "v long, coreness long"), gone, None, 0), "coreness") == want
+        assert {r["v"] for r in peel.prune(g, h, 12).vertices.collect()} == {v for v, k in want.items() if k >= 12}
+        assert core.verify_lemmas(g, h, 2, less, peel.layers(g, h)).isEmpty()
