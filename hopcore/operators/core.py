@@ -91,14 +91,33 @@ def colour_bounds(coreness: DataFrame, loose: DataFrame) -> DataFrame:
     return coreness.join(loose, "v").agg((F.max("est") + 1).alias("safe"), (F.max("coreness") + 1).alias("core_based"))
 
 
-def distance_colouring(g: HopGraph, h: int, most: int = local.TAIL_ROWS) -> DataFrame:
-    """(v, colour): greedy in reverse peel order of the graph that joins vertices within h hops; graphs of checked size."""
+def distance_colouring(g: HopGraph, h: int, most: int = 4 * local.TAIL_ROWS) -> DataFrame:
+    """(v, colour): greedy in reverse peel order of the graph that joins vertices within h hops; with more than ``most`` pairs in a random order."""
     power = HopGraph(g.vertices, cut(ball.expand(g, h).select(F.col("v").alias("src"), F.col("u").alias("dst"))))
     if not local.small(power, most):
-        raise ValueError(f"the greedy colouring takes at most {most} pairs within {h} hops")
+        return colour_in_rounds(power)
     return local.apply(power, lambda adj, *_: local.colour(adj, 1, list(local.peel(adj, 1))[::-1]), "colour")
 
 
+def colour_in_rounds(g: HopGraph) -> DataFrame:
+    """(v, colour): each round colours the vertices all of whose neighbours of larger hash are coloured."""
+    before = F.struct(F.xxhash64("dst"), "dst") > F.struct(F.xxhash64("src"), "src")
+    wait, done = cut(g.arcs.where(before).toDF("v", "u")), None
+    left = cut(g.vertices)
+    while not left.isEmpty():
+        # what is coloured leaves ``left``; a vertex is ready once no earlier neighbour is in it
+        open_ = wait.join(left.toDF("u"), "u", "left_semi").select("v").distinct()
+        ready = cut(left.join(open_, "v", "left_anti"))
+        new = ready.withColumn("taken", F.array().cast("array<long>"))
+        if done is not None:
+            near = wait.join(ready, "v", "left_semi").join(done.toDF("u", "c"), "u").groupBy("v").agg(F.collect_set("c").alias("taken"))
+            new = ready.join(near, "v", "left").withColumn("taken", F.coalesce("taken", F.array().cast("array<long>")))
+        free = F.array_min(F.array_except(F.sequence(F.lit(0).cast("long"), F.size("taken").cast("long")), "taken"))
+        new = new.select("v", free.alias("colour"))
+        done, left = cut(new if done is None else done.union(new)), cut(left.join(ready, "v", "left_anti"))
+    return g.vertices.select("v", F.lit(0).cast("long").alias("colour")) if done is None else done
+
+
 def community(g: HopGraph, coreness: DataFrame, query: list[int]) -> DataFrame:
     """(v, k): the component that holds all query vertices in the deepest core that still joins them."""
     seeds = coreness.where(F.col("v").isin(query))

@@ -227,3 +227,26 @@ def test_vertices_with_the_same_neighbours_are_solved_as_one(spark, h):
         assert plain(maintain.insert(less, h, spark.createDataFrame(list(left.items()), "v long, coreness long"), gone, None, 0), "coreness") == want
         assert {r["v"] for r in peel.prune(g, h, 12).vertices.collect()} == {v for v, k in want.items() if k >= 12}
         assert core.verify_lemmas(g, h, 2, less, peel.layers(g, h)).isEmpty()
+
+
+def test_nearest_in_blocks_and_colours_in_rounds(spark, tmp_path):
+    """Ties, copies, a zero vector and a missing one; the same edges whatever the block size."""
+    import numpy as np
+    from hopcore.plans import workloads as W
+
+    r = np.random.default_rng(3)
+    v = [x.tolist() for x in r.normal(size=(60, 4))]
+    v += [v[0]] * 9 + [None]
+    spark.createDataFrame(list(enumerate(v)), "vec_id long, embedding array<double>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    got = {(a, b) for a, b in W.knn(spark, str(tmp_path), 5, 16).collect()}
+    x = np.array(v[:-1])
+    cos = (x[:, None, :] * x[None, :, :]).sum(2) / np.sqrt((x * x).sum(1)[:, None] * (x * x).sum(1)[None, :])
+    np.fill_diagonal(cos, -2)
+    want = {(i, int(j)) for i in range(69) for j in np.lexsort((np.arange(69), -np.round(cos[i], 12)))[:5]}
+    assert {e for e in got if e[0] != 69} == want
+    assert {e for e in got if e[0] == 69} == {(69, j) for j in range(5)}
+    assert {j for j, in W.pd.DataFrame(W.nearest(W.pd.DataFrame({"id": [1], "x": [v[1]]}), W.pd.DataFrame({"id": [2, 3, 4], "x": [v[2], [0.0] * 4, v[1]]}), 1))[["dst"]].values} == {3}
+    g = graph(spark, list(want))
+    c = plain(core.distance_colouring(g, 2, 10), "colour")
+    near = ball.expand(g, 2).collect()
+    assert len(c) == 69 and all(c[p["v"]] != c[p["u"]] for p in near)
