@@ -12,6 +12,8 @@ an empty table gives no rows.
 """
 import math
 import re
+from functools import reduce
+from itertools import count
 
 import numpy as np
 import pandas as pd
@@ -19,12 +21,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, drop
 
 TREES, DEPTH, LEAST, NEXT = 16, 6, 3, 3
 RARE = 32  # rows that share a shingle and are still compared one by one
 BLOCK = 512  # distinct sets of frequent shingles counted against each other in one task
 SALTS = 32
+SENT = 2_000_000  # ids at most that are sent to all tasks to pick rows of text
 WORDS = re.compile(r"[^\x20\x09-\x0D]+")
 M1, M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -121,8 +124,22 @@ def candidates(reps: DataFrame, percent: int) -> DataFrame:
     return found.where("kind = 0").select("a", "b", "close").union(over).groupBy("a", "b").agg(F.max("close").alias("close"))
 
 
-def confirm(pairs: DataFrame, full: DataFrame, percent: int) -> DataFrame:
-    """Pairs whose full sets have 100*intersection >= percent*union. full(id, x)."""
+def picked(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """One row of each of the ids(doc_id). Few ids go to all tasks, so that the other texts are not shuffled."""
+    ids = F.broadcast(ids) if ids.count() <= SENT else ids.hint("merge")
+    return docs.join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+
+
+def slices(size: int, rows: int, pairs: int, most: int) -> int:
+    """Least p for which a p-th of both sides and a p*p-th of the pairs, each with a set of mean size, are at most so many bytes."""
+    mean = size / max(rows, 1)
+    return next(p for p in count(1) if 2 * size / p + pairs * mean / p**2 <= most or p * p >= pairs)
+
+
+def confirm(pairs: DataFrame, full: DataFrame, percent: int, most: int) -> DataFrame:
+    """Pairs whose full sets have 100*intersection >= percent*union. full(id, x); both are read several times.
+
+    Each pair takes a set along, so they meet in slices of both sides that shuffle about ``most`` bytes at a time."""
     @F.pandas_udf("boolean")
     def ok(x: pd.Series, y: pd.Series) -> pd.Series:
         def one(p, q):
@@ -133,8 +150,18 @@ def confirm(pairs: DataFrame, full: DataFrame, percent: int) -> DataFrame:
             return 100 * both >= percent * (len(s) + len(t) - both)
         return pd.Series([one(p, q) for p, q in zip(x, y)], dtype=bool)
 
-    j = pairs.join(full.toDF("a", "x").hint("merge"), "a").join(full.toDF("b", "y").hint("merge"), "b")  # sets are never broadcast
-    return j.where(ok("x", "y")).select("a", "b")
+    size, rows = full.agg(F.sum(F.octet_length("x")), F.count("*")).first()
+    p = slices(size or 0, rows, pairs.count(), most)
+
+    def part(df, **at):
+        return reduce(lambda d, c: d.where(F.pmod(F.xxhash64(c), F.lit(p)) == at[c]), at, df) if p > 1 else df
+
+    def met(i, j):
+        x, y = part(full.toDF("a", "x"), a=i), part(full.toDF("b", "y"), b=j)
+        both = part(pairs.select("a", "b"), a=i, b=j).join(x.hint("merge"), "a").join(y.hint("merge"), "b")  # sets are never broadcast
+        return cut(both.where(ok("x", "y")).select("a", "b"))
+
+    return reduce(DataFrame.union, [met(i, j) for i in range(p) for j in range(p)])
 
 
 def components(pairs: DataFrame) -> DataFrame:
@@ -243,7 +270,18 @@ def over_blocks(groups: DataFrame, percent: int) -> DataFrame:
     return rows.select("block", "g", "id", "s", "hot").join(pairs, "block").groupBy("pair").applyInPandas(links, "g string, a long, b long")
 
 
-def exact(full: DataFrame, percent: int) -> DataFrame:
+def sharing(rows: DataFrame, percent: int) -> DataFrame:
+    """rows(id, c, s, rare) -> (a, b): pairs of two components that can be similar by the rare shingles of their first parts.
+
+    A row lacks at most s minus the least intersection of the other's shingles. The first part that ends earlier in the common order
+    thus has all its rare ones but so many in common with the other first part."""
+    a, b = (rows.select("id", "c", "s", (F.col("s") - F.size("rare")).alias("late"), F.explode("rare").alias("w")).alias(n) for n in "ab")
+    near = a.join(b, F.expr(f"a.w = b.w and a.id < b.id and a.c <> b.c and 100 * least(a.s, b.s) >= {percent} * greatest(a.s, b.s)"))
+    need = near.select(F.col("a.id").alias("a"), F.col("b.id").alias("b"), F.expr(f"{percent} * (a.s + b.s) - {100 + percent} * greatest(a.late, b.late)").alias("need"))
+    return need.groupBy("a", "b").agg(F.count("*").alias("n"), F.first("need").alias("need")).where(f"{100 + percent} * n >= need").select("a", "b")
+
+
+def exact(full: DataFrame, percent: int, most: int) -> DataFrame:
     """full(id, c, x) -> (a, b): true links that connect all rows of similarity percent or more not yet in one component c."""
     def spread(parts):
         for p in parts:
@@ -256,10 +294,9 @@ def exact(full: DataFrame, percent: int) -> DataFrame:
     rows = marked.groupBy("id", "c").agg(F.sort_array(F.collect_list("w")).alias("ws")).withColumn("s", F.size("ws"))  # rare ones first
     first = F.slice("ws", 1, F.col("s") - F.ceil(F.col("s") * percent / 100).cast("int") + 1)
     rows = cut(rows.select("id", "c", "s", F.filter(first, lambda v: ~v["often"])["w"].alias("rare"), F.filter("ws", lambda v: v["often"])["w"].alias("hot")))
+    drop(words)
     # a pair with a rare shingle in common has its first common one in both first parts
-    a, b = (rows.select("id", "c", "s", F.explode("rare").alias("w")).alias(n) for n in "ab")
-    near = a.join(b, F.expr(f"a.w = b.w and a.id < b.id and a.c <> b.c and 100 * least(a.s, b.s) >= {percent} * greatest(a.s, b.s)"))
-    found = confirm(near.select(F.col("a.id").alias("a"), F.col("b.id").alias("b")).distinct(), full.select("id", "x"), percent)
+    found = confirm(cut(sharing(rows, percent)), full.select("id", "x"), percent, most)
     # any other pair has its whole intersection among the frequent ones; rows of equal size and frequent set are alike
     dense = cut(rows.where(100 * F.size("hot") >= percent * F.col("s")).where("size(hot) > 0").withColumn("g", F.md5(F.concat_ws(",", "s", F.col("hot").cast("array<string>")))))
     groups = cut(dense.groupBy("g").agg(F.min("id").alias("id"), F.min("c").alias("lo"), F.max("c").alias("hi"), F.first("s").alias("s"), F.first("hot").alias("hot")))
@@ -280,22 +317,27 @@ def merged(comp: DataFrame, pairs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept)."""
-    s = cut(sets(docs, width, True))
-    reps = cut(s.where("cls is not null").groupBy("cls").agg(F.min_by("x", "doc_id").alias("sig"), F.min("doc_id").alias("id"), F.first("n_shingles").alias("n")))
+    signed = cut(sets(docs, width, True))
+    reps = cut(signed.where("cls is not null").groupBy("cls").agg(F.min_by("x", "doc_id").alias("sig"), F.min("doc_id").alias("id"), F.first("n_shingles").alias("n")))
+    s = cut(signed.drop("x"))
+    drop(signed)
+    most = max(1 << 26, 4 * (reps.agg(F.sum("n")).first()[0] or 0))  # half of all sets, of eight bytes a shingle
     pairs = cut(candidates(reps.select("id", "sig", "n"), percent))
-    used = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
-    full = cut(sets(docs.join(used.hint("merge"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), width, False).select("doc_id", "x"))
+    used = cut(pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct())
+    full = cut(sets(picked(docs, used), width, False).select("doc_id", "x"))
     # the closest pairs settle most groups; of the others only those between two groups are left to confirm
-    comp = cut(components(confirm(pairs.where("close").select("a", "b"), full, percent)))
+    comp = cut(components(confirm(pairs.where("close"), full, percent, most)))
     a, b = comp.toDF("a", "x"), comp.toDF("b", "y")
-    rest = pairs.where("not close").join(a, "a", "left").join(b, "b", "left").where("coalesce(x, a) <> coalesce(y, b)").select("a", "b")
-    rest = cut(confirm(rest, full, percent))
+    rest = cut(pairs.where("not close").join(a, "a", "left").join(b, "b", "left").where("coalesce(x, a) <> coalesce(y, b)").select("a", "b"))
+    rest = confirm(rest, full, percent, most)
+    drop(full)
     ends = rest.select(F.col("a").alias("id")).union(rest.select("b")).distinct().join(comp, "id", "left").select("id", F.coalesce("component", "id").alias("c"))
     comp = cut(merged(comp, rest, ends))
     more = cut(crowded(reps.select("id", "sig"), comp))
     if not more.isEmpty():
-        full = cut(sets(docs.join(more.select(F.col("id").alias("doc_id")).hint("merge"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), width, False).select(F.col("doc_id").alias("id"), "x").join(more, "id"))
-        comp = merged(comp, cut(exact(full, percent)), more)
+        full = cut(sets(picked(docs, more.select(F.col("id").alias("doc_id"))), width, False).select(F.col("doc_id").alias("id"), "x").join(more, "id"))
+        comp = merged(comp, cut(exact(full, percent, most)), more)
+        drop(full)
     cls = reps.join(comp, "id", "left").select("cls", F.coalesce("component", "id").alias("component"))
     out = s.select("doc_id", "n_shingles", "cls").join(cls, "cls", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id")).withColumn("kept", F.col("doc_id") == F.col("component_id"))

@@ -222,6 +222,26 @@ def test_near_duplicates_in_a_crowded_region(spark, monkeypatch, kind):
     assert {r.doc_id: r.component_id for r in neardup.near_duplicates(rows(spark, texts), 2).collect()} == want
 
 
+def test_near_duplicates_bound_what_is_shuffled_at_once(spark):
+    """Rows that share few rare shingles take no sets along; in slices the same pairs are confirmed as at once."""
+    r = np.random.default_rng(2)
+    base, own = np.arange(100), lambda i: 10_000 * i + np.arange(1_000, 1_100)
+    kept = [r.permutation(100)[:97] for _ in range(6)]
+    sets = {i: np.sort(np.concatenate([base[k], own(i + 1)[:3]])) for i, k in enumerate(kept)}  # similar to each other
+    sets |= {i: np.sort(np.concatenate([base[i:i + 5], own(i + 1)[:95]])) for i in range(6, 20)}  # a few in common
+    similar = {(a, b) for a in sets for b in sets if a < b and 100 * len(np.intersect1d(sets[a], sets[b])) >= 80 * len(np.union1d(sets[a], sets[b]))}
+    first = {i: v[:len(v) - -(-len(v) * 80 // 100) + 1].tolist() for i, v in sets.items()}
+    frame = spark.createDataFrame([(i, i, len(v), first[i]) for i, v in sets.items()], "id long, c long, s int, rare array<long>")
+    pairs = neardup.cut(neardup.sharing(frame, 80))
+    assert similar == {tuple(p) for p in pairs.collect()} and 0 < len(similar) < sum(bool(set(first[a]) & set(first[b])) for a in sets for b in sets if a < b)
+    full = spark.createDataFrame([(i, v.astype(np.uint64).tobytes()) for i, v in sets.items()], "id long, x binary")
+    every = neardup.cut(frame.selectExpr("id AS a").crossJoin(frame.selectExpr("id AS b")).where("a < b"))
+    assert neardup.slices(16_000, 20, 190, 1 << 30) == 1 < neardup.slices(16_000, 20, 190, 30_000) <= 6
+    for most in (1 << 30, 30_000):
+        assert {tuple(p) for p in neardup.confirm(every, full, 80, most).collect()} == similar
+    assert neardup.confirm(every.limit(0), full.limit(0), 80, 1 << 30).count() == 0
+
+
 @pytest.mark.parametrize("text", ["paid 4785380592391139 12/27", "item 3 4785380592391139", "4785 3805 9239 1139 12 3", "1 4785380592391139 4785380592391139 2"])
 def test_card_beside_other_numbers(text):
     out, n = pii.scrub(text)
