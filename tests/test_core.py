@@ -250,3 +250,29 @@ def test_nearest_in_blocks_and_colours_in_rounds(spark, tmp_path):
     c = plain(core.distance_colouring(g, 2, 10), "colour")
     near = ball.expand(g, 2).collect()
     assert len(c) == 69 and all(c[p["v"]] != c[p["u"]] for p in near)
+
+
+def test_nearest_in_groups_of_columns(spark, tmp_path):
+    """Many blocks and many zero and missing vectors: the same edges as by hand, and each block is sent to few tasks."""
+    import numpy as np
+    from hopcore.plans import workloads as W
+
+    r = np.random.default_rng(4)
+    x = r.normal(size=(900, 16)).astype(np.float32)
+    x[5:300:9], x[700:720] = 0, x[1]
+    df = W.pd.DataFrame({"id": r.permutation(900), "x": [None if i % 50 == 7 else v for i, v in enumerate(x)]})
+    got = W.nearest(df.sample(frac=1, random_state=1), df, 5)
+    assert len(got) == 4500
+    y = {i: v for i, v in zip(df["id"], df["x"])}
+    def level(a, b):
+        if a is None or b is None:
+            return -2.0
+        a, b = a.astype(float), b.astype(float)
+        n = np.sqrt(a @ a) * np.sqrt(b @ b)
+        return 2.0 if n == 0 else round(float(a @ b) / n, 12)
+    for i in list(y)[::9]:
+        want = sorted((-level(y[i], v), j) for j, v in y.items() if j != i)[:5]
+        assert set(got[got["src"] == i]["dst"]) == {j for _, j in want}, i
+    df["x"] = [None if v is None else v.tolist() for v in df["x"]]
+    spark.createDataFrame(df.rename(columns={"id": "vec_id", "x": "embedding"}), "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    assert {tuple(e) for e in W.knn(spark, str(tmp_path), 5, 100).collect()} == set(zip(got["src"], got["dst"]))
