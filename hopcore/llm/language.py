@@ -12,12 +12,15 @@ reads at most SAMPLE_TEXTS distinct texts of each language, chosen by hash; ever
 """
 import json
 import re
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import lean
+
 SAMPLE_TEXTS = 150  # distinct training texts of each language; the fit is on the driver
 MAX_PIECE = 8
 FLOOR = 1e-7
@@ -225,7 +228,7 @@ def predict(docs: DataFrame, model, id_col: str = "doc_id") -> DataFrame:
                     yield pd.DataFrame({"doc_id": df["doc_id"].iloc[start:k].to_numpy(), "lang_pred": [x[0] for x in got], "score": [x[1] for x in got]})
                     start, size = k, 0
 
-    return docs.select(F.col(id_col).alias("doc_id"), "text").mapInPandas(run, "doc_id long, lang_pred string, score double")
+    return docs.select(F.col(id_col).alias("doc_id"), "text").mapInPandas(lean(run), "doc_id long, lang_pred string, score double")
 
 
 def held_out():
@@ -247,10 +250,13 @@ def stage_language(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     shared = spark.sparkContext.broadcast(model)
 
     @F.pandas_udf("boolean")
-    def known(s: pd.Series) -> pd.Series:
-        scorer, out, texts = Scorer(shared.value), [], s.tolist()
-        for k in range(0, len(texts), 256):
-            out += [x[0] != "und" for x in scorer.predict(texts[k:k + 256])]
-        return pd.Series(out, dtype=bool)
+    @lean
+    def known(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        scorer = Scorer(shared.value)
+        for s in parts:
+            out, texts = [], s.tolist()
+            for k in range(0, len(texts), 256):
+                out += [x[0] != "und" for x in scorer.predict(texts[k:k + 256])]
+            yield pd.Series(out, dtype=bool)
 
     return docs.where(known("text"))

@@ -7,7 +7,7 @@ source is a source of its own, last in order; repeated ids share one decision; a
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import cut, unit, words
+from .common import cut, sent, unit, words
 
 BLOCK = 48
 TOP = 16  # residual documents of a source that are settled together
@@ -110,9 +110,9 @@ def mix(docs: DataFrame, weights=(5, 2, 1), share: float = 1.5, cap: float = 2.0
 
 def stage_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows of documents, each as often as the mix takes it."""
-    copies = mix(docs).groupBy("doc_id").agg(F.max("copies").alias("__hopcore_n"))
-    out = docs.join(copies, "doc_id").withColumn("__hopcore_copy", F.explode(F.sequence(F.lit(0), F.col("__hopcore_n"))))
-    return out.where("__hopcore_copy > 0").select(docs.columns)
+    copies = cut(mix(docs).groupBy("doc_id").agg(F.max("copies").alias("__hopcore_n")).where("__hopcore_n > 0"))
+    out = docs.join(sent(copies), "doc_id").withColumn("__hopcore_copy", F.explode(F.sequence(F.lit(1), F.col("__hopcore_n"))))
+    return out.select(docs.columns)
 
 
 def op9_pivotal_mixing(spark, sf_dir):

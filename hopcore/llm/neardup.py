@@ -21,13 +21,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, drop
+from .common import cut, drop, lean, sent
 
 TREES, DEPTH, LEAST, NEXT = 16, 6, 3, 3
 RARE = 32  # rows that share a shingle and are still compared one by one
 BLOCK = 512  # distinct sets of frequent shingles counted against each other in one task
 SALTS = 32
-SENT = 2_000_000  # ids at most that are sent to all tasks to pick rows of text
 WORDS = re.compile(r"[^\x20\x09-\x0D]+")
 M1, M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -84,7 +83,7 @@ def sets(docs: DataFrame, width: int, signed: bool) -> DataFrame:
                 rows.append((d, len(s), cls, signature(s).tobytes() if signed and len(s) else None if signed else s.tobytes()))
             yield pd.DataFrame(rows, columns=["doc_id", "n_shingles", "cls", "x"])
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, n_shingles long, cls binary, x binary")
+    return docs.select("doc_id", "text").mapInPandas(lean(run), "doc_id long, n_shingles long, cls binary, x binary")
 
 
 def candidates(reps: DataFrame, percent: int) -> DataFrame:
@@ -114,7 +113,7 @@ def candidates(reps: DataFrame, percent: int) -> DataFrame:
             out = []
         yield pd.DataFrame(first + [(2, part, t, k, i, j, n, 0, False) for j, (t, k, i, n) in enumerate(prev)], columns=names)
 
-    found = cut(order.mapInPandas(neighbours, cols))
+    found = cut(order.mapInPandas(lean(neighbours), cols))
     # at most 2*NEXT rows per partition; neighbours over a border share the tree and a prefix of the key
     pre = F.substring("k", 1, LEAST * 4)
     ends = found.where("kind = 2").select((F.col("part") + 1).alias("part"), "tree", pre.alias("pre"), F.col("a").alias("i"), "n")
@@ -126,8 +125,7 @@ def candidates(reps: DataFrame, percent: int) -> DataFrame:
 
 def picked(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """One row of each of the ids(doc_id). Few ids go to all tasks, so that the other texts are not shuffled."""
-    ids = F.broadcast(ids) if ids.count() <= SENT else ids.hint("merge")
-    return docs.join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return docs.join(sent(ids), "doc_id", "left_semi").dropDuplicates(["doc_id"])
 
 
 def slices(size: int, rows: int, pairs: int, most: int) -> int:
@@ -288,7 +286,7 @@ def exact(full: DataFrame, percent: int, most: int) -> DataFrame:
             for i, c, x in zip(p["id"], p["c"], p["x"]):
                 yield pd.DataFrame({"id": i, "c": c, "w": np.frombuffer(x, np.int64)})
 
-    words = cut(full.mapInPandas(spread, "id long, c long, w long"))
+    words = cut(full.mapInPandas(lean(spread), "id long, c long, w long"))
     often = words.groupBy("w").agg(F.count("*").alias("n")).where(F.col("n") > RARE).select("w", F.lit(True).alias("often"))
     marked = words.select("*", salt("id")).join(salted(often), ["w", "salt"], "left").select("id", "c", F.struct(F.coalesce("often", F.lit(False)).alias("often"), "w").alias("w"))
     rows = marked.groupBy("id", "c").agg(F.sort_array(F.collect_list("w")).alias("ws")).withColumn("s", F.size("ws"))  # rare ones first

@@ -27,7 +27,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, lean
 
 CAPACITY = 4096
 BLOCK = 2400  # pieces evolved together
@@ -114,7 +114,7 @@ def pieces(docs: DataFrame, tokenizer_path: str | None = None, capacity: int = C
                     rows, held = [], 0
             yield pd.DataFrame(rows, columns=names)
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, piece int, start long, length long, ids_crc32 long")
+    return docs.select("doc_id", "text").mapInPandas(lean(run), "doc_id long, piece int, start long, length long, ids_crc32 long")
 
 
 def best_fit(bins: list[list[int]], items, size: list[int], cap: int) -> list[list[int]]:

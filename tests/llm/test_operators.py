@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from hopcore.llm import ann, html, language, mixing, neardup, packing, pii, quality, sharding, substrings
+from hopcore.llm import ann, common, html, language, mixing, neardup, packing, pii, quality, sharding, substrings
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -403,3 +403,34 @@ def test_repeats_with_a_null_id(spark):
     t = "some words that are long enough to hold a window of one hundred bytes and then a few more bytes to be sure of it"
     got = {r.doc_id: r.n_removed for r in substrings.remove_repeats(spark.createDataFrame([(None, t), (2**60 + 1, t), (5, None)], "doc_id long, text string")).collect()}
     assert got == {None: 0, 2**60 + 1: len(t), 5: 0}
+
+
+def test_mixing_sends_numbers_not_texts(spark, monkeypatch):
+    d = rows(spark, odd_texts()).union(rows(spark, odd_texts()).where("doc_id < 9"))
+    got = mixing.stage_mix(spark, d, "")
+    plan = got._jdf.queryExecution().sparkPlan().toString()
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+    monkeypatch.setattr(common, "SENT", 0)
+    more = mixing.stage_mix(spark, d, "")
+    assert "SortMergeJoin" in more._jdf.queryExecution().sparkPlan().toString()
+    assert got.count() > 0 and sorted(map(str, got.collect())) == sorted(map(str, more.collect()))
+
+
+def test_tasks_give_their_memory_back(monkeypatch):
+    import weakref
+
+    seen = []
+
+    class Held:
+        pass
+
+    def run(parts):
+        held = Held()
+        seen.append(weakref.ref(held))
+        for p in parts:
+            yield p + 1
+
+    monkeypatch.setattr(common, "give_back", lambda: seen.append(seen[0]() is None))
+    assert list(common.lean(run)(iter([1, 2]))) == [2, 3] and seen[1:] == [True]
+    monkeypatch.undo()
+    common.give_back()
