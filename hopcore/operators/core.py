@@ -4,7 +4,7 @@ from pyspark.sql import functions as F
 
 from ..graph import HopGraph, fold, induce
 from ..runtime import cut
-from . import ball, hindex, local, maintain, reach, solver
+from . import ball, hindex, local, maintain, peel, reach, solver
 
 
 def subgraph(g: HopGraph, coreness: DataFrame, k: int) -> HopGraph:
@@ -86,36 +86,75 @@ def club_candidates(coreness: DataFrame, size: int) -> DataFrame:
     return coreness.where(F.col("coreness") >= size - 1).select("v")
 
 
+def club_members(g: HopGraph, size: int, h: int) -> DataFrame:
+    """The club candidates from the graph: the core at their level by its definition, without the coreness of the others."""
+    return peel.prune(g, h, size - 1).vertices
+
+
 def colour_bounds(coreness: DataFrame, loose: DataFrame) -> DataFrame:
     """Only ``safe`` bounds the colours that keep equal colours more than h apart."""
     return coreness.join(loose, "v").agg((F.max("est") + 1).alias("safe"), (F.max("coreness") + 1).alias("core_based"))
 
 
+def cover(g: HopGraph, h: int) -> DataFrame:
+    """(a, b, v): sets of vertices, by a and b; two vertices are within h hops exactly if some set holds both.
+
+    A path of at most 2r hops has a vertex within r hops of both ends, one of at most 2r + 1 hops a vertex or an edge."""
+    near = g.vertices.select(F.col("v").alias("c"), "v")
+    if h > 1:
+        near = near.union(ball.expand(g, h // 2).select(F.col("v").alias("c"), F.col("u").alias("v")))
+    if h % 2 == 0:
+        return near.select(F.col("c").alias("a"), F.col("c").alias("b"), "v")
+    ends = g.edges().select(F.col("src").alias("a"), F.col("dst").alias("b"), F.explode(F.array("src", "dst")).alias("c"))
+    alone = g.vertices.select(F.col("v").alias("a"), F.col("v").alias("b"), "v")
+    return ends.join(near, "c").select("a", "b", "v").union(alone).distinct()
+
+
+def clashes(g: HopGraph, colour: DataFrame, h: int) -> DataFrame:
+    """(v, u) of one colour within h hops, found in the sets of the cover, without the other pairs (none if the colouring is right)."""
+    sets = cut(cover(g, h).join(colour.select("v", "colour"), "v"))
+    same = ["a", "b", "colour"]
+    twice = cut(sets.groupBy(*same).agg(F.count("*").alias("n")).where("n > 1").select(*same))
+    met = sets.join(twice, same, "left_semi")
+    return met.join(met.withColumnRenamed("v", "u"), same).where("u <> v").select("v", "u").distinct()
+
+
 def distance_colouring(g: HopGraph, h: int, most: int = 4 * local.TAIL_ROWS) -> DataFrame:
-    """(v, colour): greedy in reverse peel order of the graph that joins vertices within h hops; with more than ``most`` pairs in a random order."""
+    """(v, colour): greedy in reverse peel order of the graph that joins vertices within h hops; in rounds if that has more than ``most`` walks."""
+    g = g.pinned()
+    if (ball.walk_bound(g, h).agg(F.sum("ub")).first()[0] or 0) > most:
+        return colour_in_rounds(g, h, most)
     power = HopGraph(g.vertices, cut(ball.expand(g, h).select(F.col("v").alias("src"), F.col("u").alias("dst"))))
-    if not local.small(power, most):
-        return colour_in_rounds(power)
     return local.apply(power, lambda adj, *_: local.colour(adj, 1, list(local.peel(adj, 1))[::-1]), "colour")
 
 
-def colour_in_rounds(g: HopGraph) -> DataFrame:
-    """(v, colour): each round colours the vertices all of whose neighbours of larger hash are coloured."""
-    before = F.struct(F.xxhash64("dst"), "dst") > F.struct(F.xxhash64("src"), "src")
-    wait, done = cut(g.arcs.where(before).toDF("v", "u")), None
-    left = cut(g.vertices)
-    while not left.isEmpty():
-        # what is coloured leaves ``left``; a vertex is ready once no earlier neighbour is in it
-        open_ = wait.join(left.toDF("u"), "u", "left_semi").select("v").distinct()
-        ready = cut(left.join(open_, "v", "left_anti"))
-        new = ready.withColumn("taken", F.array().cast("array<long>"))
-        if done is not None:
-            near = wait.join(ready, "v", "left_semi").join(done.toDF("u", "c"), "u").groupBy("v").agg(F.collect_set("c").alias("taken"))
-            new = ready.join(near, "v", "left").withColumn("taken", F.coalesce("taken", F.array().cast("array<long>")))
-        free = F.array_min(F.array_except(F.sequence(F.lit(0).cast("long"), F.size("taken").cast("long")), "taken"))
-        new = new.select("v", free.alias("colour"))
-        done, left = cut(new if done is None else done.union(new)), cut(left.join(ready, "v", "left_anti"))
-    return g.vertices.select("v", F.lit(0).cast("long").alias("colour")) if done is None else done
+def colour_in_rounds(g: HopGraph, h: int, most: int) -> DataFrame:
+    """(v, colour): in each round every vertex left picks, by hash, one of as many free colours as it has rivals and one more, and keeps
+    it unless a rival of larger hash picks the same; at most ``most`` pairs are left to one task.
+
+    A colour is no larger than the number of walks of at most h hops allows. The first round, of all vertices, needs no pairs: rivals are
+    those of one set of the cover."""
+    sets = cut(cover(g, h))
+    rivals = sets.groupBy("a", "b").agg((F.count("*") - 1).alias("n")).join(sets, ["a", "b"]).groupBy("v").agg(F.sum("n").alias("m"))
+    first = cut(rivals.select("v", F.pmod(F.xxhash64("v", F.lit(0)), F.col("m") + 1).alias("colour")))
+    rank = F.struct(F.xxhash64("v"), "v")
+    met = sets.join(first, "v").groupBy("a", "b", "colour").agg(F.count("*").alias("n"), F.max(rank).alias("best"), F.collect_list("v").alias("vs")).where("n > 1")
+    left = cut(met.select("best", F.explode("vs").alias("v")).where("v <> best.v").select("v").distinct())
+    done = cut(first.join(left, "v", "left_anti"))
+    near = cut(sets.join(left, "v", "left_semi").join(sets.withColumnRenamed("v", "u"), ["a", "b"]).where("u <> v").select("v", "u").distinct())
+    turn = 0
+    while near.count() > most:
+        turn += 1
+        seen = near.join(done.toDF("u", "c"), "u", "left").groupBy("v").agg(F.collect_set("c").alias("taken"), F.count(F.when(F.col("c").isNull(), 1)).alias("m"))
+        free = F.array_except(F.sequence(F.lit(0).cast("long"), F.size("taken") + F.col("m")), "taken")
+        pick = cut(seen.select("v", F.element_at(free, (F.pmod(F.xxhash64("v", F.lit(turn)), F.col("m") + 1) + 1).cast("int")).alias("colour")))
+        lost = near.join(pick, "v").join(pick.toDF("u", "other"), "u").where((F.col("colour") == F.col("other")) & (F.struct(F.xxhash64("u"), "u") > rank))
+        left = cut(lost.select("v").distinct())
+        done, near = cut(done.union(pick.join(left, "v", "left_anti"))), cut(near.join(left, "v", "left_semi"))
+    rest = near.select("v").union(near.select("u")).distinct()
+    have = rest.join(done, "v", "left").select("v", F.coalesce("colour", F.lit(-1)).alias("x"))
+    last = local.apply(HopGraph(rest, near.toDF("src", "dst")), lambda adj, have, _: local.colour_rest(adj, have), "colour", have)
+    return done.union(last)
 
 
 def community(g: HopGraph, coreness: DataFrame, query: list[int]) -> DataFrame:

@@ -205,10 +205,9 @@ def queries():
         q[f"gap_{g}_h2"] = lambda s, d, g=g: gap(W.load(s, d, g), 2)
     q["methods_page_link_h2"] = lambda s, d: methods_report(s, d, "page_link")
     q["colour_bounds_co_part"] = lambda s, d: core.colour_bounds(_core(s, d, "page_link"), solver.loose(W.load(s, d, "page_link"), 2)[0])
-    q["colouring_check_knn"] = lambda s, d: (c := cut(core.distance_colouring(G := W.load(s, d, "knn"), 2))).join(
-        ball.expand(G, 2).select("v", "u"), "v").join(c.toDF("u", "other"), "u").where("colour = other").select("v", "u")
+    q["colouring_check_knn"] = lambda s, d: core.clashes(G := W.load(s, d, "knn").pinned(), core.distance_colouring(G, 2), 2)
     q["landmarks_co_part"] = lambda s, d: core.landmarks(solver.decompose(G := W.load(s, d, "co_part"), 2).coreness, ball.sizes(G, 2), 10)
-    q["club_knn"] = lambda s, d: core.club_candidates(_core(s, d, "knn"), 15)
+    q["club_knn"] = lambda s, d: core.club_members(W.load(s, d, "knn"), 15, 2)
     q["community_co_part"] = lambda s, d: core.community(G := W.load(s, d, "co_part").pinned(), c := cut(solver.decompose(G, 2).coreness), [r["v"] for r in c.orderBy(F.desc("coreness"), "v").limit(2).collect()])
     q["radius_compare_co_part"] = lambda s, d: core.compare_radius(W.load(s, d, "co_part").pinned(), [1, 2])
     q["fraction_co_part_p40_h2"] = lambda s, d: solver.decompose(W.fraction(W.load(s, d, "co_part"), 40), 2).coreness
