@@ -68,16 +68,26 @@ def bulk(g: HopGraph, h: int, start_at: int = 0) -> DataFrame:
         g = induce(g, size.where(F.col("size") > k).select("v")).pinned()
 
 
+def crowded(g: HopGraph, k: int) -> DataFrame:
+    """(v) that have k others within two hops by one neighbour alone: the neighbours of vertices of degree k or more, and these."""
+    arcs = g.arcs.select("src", F.lit(1).alias("w")) if g.weight is None else g.arcs.join(g.weight.withColumnRenamed("v", "dst"), "dst")
+    big = cut(arcs.groupBy("src").agg(F.sum("w").alias("n")).where(F.col("n") >= k).select(F.col("src").alias("dst")))
+    return big.union(g.arcs.join(big, "dst", "left_semi").select("src")).toDF("v").distinct()
+
+
 def prune(g: HopGraph, h: int, k: int) -> HopGraph:
-    """Hop core at level k straight from its definition."""
+    """Hop core at level k straight from its definition. From two hops on, balls are first counted where no neighbour alone gives k; then
+    only where a vertex that left was within h hops."""
     g = g.pinned()
     if (f := fold(g)).members is not None:
         return induce(g, f.back(prune(f.graph, h, k).vertices))
+    doubt = None if h == 1 else cut(g.vertices.join(crowded(g, k), "v", "left_anti"))
     while True:
-        size = cut(ball.sizes(g, h))
-        if size.where(F.col("size") < k).isEmpty():
+        gone = cut(ball.sizes(g, h, doubt).where(F.col("size") < k).select("v"))
+        if gone.isEmpty():
             return g
-        g = induce(g, size.where(F.col("size") >= k).select("v")).pinned()
+        doubt = cut(ball.expand(g, h, gone).select(F.col("u").alias("v")).distinct().join(gone, "v", "left_anti"))
+        g = induce(g, g.vertices.join(gone, "v", "left_anti")).pinned()
 
 
 def by_level(g: HopGraph, h: int) -> DataFrame:

@@ -276,3 +276,54 @@ def test_nearest_in_groups_of_columns(spark, tmp_path):
     df["x"] = [None if v is None else v.tolist() for v in df["x"]]
     spark.createDataFrame(df.rename(columns={"id": "vec_id", "x": "embedding"}), "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
     assert {tuple(e) for e in W.knn(spark, str(tmp_path), 5, 100).collect()} == set(zip(got["src"], got["dst"]))
+
+
+def test_nearest_both_ways_in_one_product(spark):
+    """Blocks of several tiles, one with itself too: the same as one way at a time by hand; each pair of blocks has its own partition."""
+    import numpy as np
+    from pyspark.sql import functions as F
+    from hopcore.plans import workloads as W
+
+    r = np.random.default_rng(6)
+    def block(n, at):
+        x = r.normal(size=(n, 8)).astype(np.float32)
+        x[3::50], x[20:30] = 0, x[1]
+        return W.pd.DataFrame({"id": r.permutation(n) + at, "x": [None if i % 60 == 7 else v for i, v in enumerate(x)]})
+    def hand(a, b, k=5):
+        x, y = (np.array([np.zeros(8) if v is None else v for v in d["x"]], float) for d in (a, b))
+        norm = np.sqrt((x * x).sum(1))[:, None] * np.sqrt((y * y).sum(1))[None, :]
+        with np.errstate(all="ignore"):
+            c = np.where(norm == 0, 2.0, np.round(x @ y.T / norm, 12))
+        c[a["x"].isna().to_numpy()] = c[:, b["x"].isna().to_numpy()] = -2
+        c[a["id"].to_numpy()[:, None] == b["id"].to_numpy()[None, :]] = -3
+        j = b["id"].to_numpy()
+        return {(int(i), int(v)) for i, row in zip(a["id"], c) for v in j[np.lexsort((j, -row))[:k]]}
+    a, b = block(2300, 0), block(2100, 5000)
+    pairs = lambda d: {(int(i), int(j)) for i, j in zip(d["src"], d["dst"])}
+    both = W.nearest(a, b, 5, True)
+    assert len(both) == 5 * 4400 and pairs(both) == hand(a, b) | hand(b, a)
+    assert pairs(W.nearest(a, a, 5, True)) == hand(a, a)
+    got = spark.createDataFrame([(x,) for x in W.spread(spark, 21)], "x int").repartition(21, "x").select("x", F.spark_partition_id().alias("p")).collect()
+    assert sorted(x["p"] for x in got) == list(range(21))
+
+
+@pytest.mark.parametrize("h", [2, 3])
+def test_clubs_and_colours_without_all_pairs(spark, h, monkeypatch):
+    """Members of a level as the coreness gives them; a colouring in few rounds (by hash order one round for each link of a chain), its clashes found."""
+    import random
+
+    r = random.Random(h)
+    edges = [(i, r.randrange(i)) for i in range(1, 160)] + [(r.randrange(160), r.randrange(160)) for _ in range(60)] + [(0, i) for i in range(100, 130)]
+    g = graph(spark, edges)
+    want = plain(solver.decompose(g, h).coreness, "coreness")
+    for size in (20,):
+        assert {x["v"] for x in core.club_members(g, size, h).collect()} == {v for v, k in want.items() if k >= size - 1}, size
+    cuts, cut = [], core.cut
+    monkeypatch.setattr(core, "cut", lambda df: cuts.append(1) or cut(df))
+    c = core.cut(core.distance_colouring(g, h, 20))
+    assert len(cuts) < 40
+    colour, near = plain(c, "colour"), {(p["v"], p["u"]) for p in ball.expand(g, h).collect()}
+    assert len(colour) == len(want) == c.count() and all(colour[v] != colour[u] for v, u in near)
+    assert core.clashes(g, c, h).isEmpty()
+    wrong = c.selectExpr("v", "colour div 4 as colour")
+    assert {(p["v"], p["u"]) for p in core.clashes(g, wrong, h).collect()} == {(v, u) for v, u in near if colour[v] // 4 == colour[u] // 4}
